@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import quality, toxicity
+from . import embed_dedup, ngram_join, quality, toxicity
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -14,15 +14,25 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.op_rows(read(f"{sf_dir}/documents.parquet"), read(f"{sf_dir}/labels.parquet"))
 
 
+def op5_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.similar(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     read = spark.read.parquet
     return quality.op_rows(read(f"{sf_dir}/documents.parquet"), read(f"{sf_dir}/labels.parquet"))
 
 
+def op10_embed_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embed_dedup.similar(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op4_toxicity": op4_toxicity,
+        "op5_ngram_join": op5_ngram_join,
         "op7_quality": op7_quality,
+        "op10_embed_dedup": op10_embed_dedup,
     }
 
 

@@ -84,3 +84,61 @@ def labelled_sample(
             break
         out.append((row["text"], int(row["y"] > 0)))
     return out
+
+
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """First n powers of an odd base modulo 2**64, and of its inverse."""
+    up, down = np.full(max(n, 1), 0x9E3779B97F4A7C15, np.uint64), np.full(max(n, 1), pow(0x9E3779B97F4A7C15, -1, 1 << 64), np.uint64)
+    up[0] = down[0] = 1
+    return np.multiply.accumulate(up), np.multiply.accumulate(down)
+
+
+def mix(h: np.ndarray) -> np.ndarray:
+    """Finalizer that spreads every input bit over 64 bits."""
+    h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return h ^ (h >> np.uint64(31))
+
+
+def ascii_lower(flat: np.ndarray) -> np.ndarray:
+    return flat + ((flat >= 65) & (flat <= 90)).astype(np.uint8) * np.uint8(32)
+
+
+def word_hashes(flat: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of the words (runs without ASCII white space, ASCII case ignored) and their row offsets."""
+    n = len(flat)
+    if n == 0:
+        return np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64)
+    flat = ascii_lower(flat)
+    word = ~((flat == 32) | ((flat >= 9) & (flat <= 13)))
+    edge = np.zeros(n + 1, bool)
+    edge[offsets] = True
+    start = word.copy()
+    start[1:] &= ~word[:-1] | edge[1:n]
+    stop = word.copy()
+    stop[:-1] &= ~word[1:] | edge[1:n]
+    up, down = powers(n)
+    total = np.cumsum((flat.astype(np.uint64) + np.uint64(1)) * up, dtype=np.uint64)
+    first, last = np.flatnonzero(start), np.flatnonzero(stop)
+    before = np.where(first > 0, total[first - 1], np.uint64(0))
+    return mix((total[last] - before) * down[first]), np.searchsorted(first, offsets)
+
+
+def shingles(words: np.ndarray, offsets: np.ndarray, width: int = 5) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all runs of `width` words and their row offsets; a row of fewer words has one shingle of all of them."""
+    sizes = np.diff(offsets)
+    n = len(words)
+    counts = np.where(sizes >= width, sizes - width + 1, np.minimum(sizes, 1))
+    factor = np.uint64(0xD6E8FEB86659FD93)
+    sums = np.zeros(n, np.uint64)
+    for j in range(width):
+        sums[: n - j] = sums[: n - j] * factor + words[j:]
+    inside = np.zeros(n, bool)
+    place = np.arange(n) - np.repeat(offsets[:-1], sizes)
+    inside[place < np.repeat(counts, sizes)] = True
+    for row in np.flatnonzero((sizes > 0) & (sizes < width)):
+        h = 0
+        for w in words[offsets[row] : offsets[row + 1]].tolist():
+            h = (h * int(factor) + w + 1) % (1 << 64)
+        sums[offsets[row]] = h
+    return mix(sums[inside]), np.concatenate(([0], np.cumsum(counts)))
