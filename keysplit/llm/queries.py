@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import embed_dedup, ngram_join, quality, toxicity
+from . import embed_dedup, ngram_join, packing, quality, sharding, toxicity
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -18,11 +18,19 @@ def op5_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.similar(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
 
+def op6_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.shard_documents(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     read = spark.read.parquet
     return quality.op_rows(read(f"{sf_dir}/documents.parquet"), read(f"{sf_dir}/labels.parquet"))
 
 
+def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op10_embed_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embed_dedup.similar(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
 
@@ -31,7 +39,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op4_toxicity": op4_toxicity,
         "op5_ngram_join": op5_ngram_join,
+        "op6_sharding": op6_sharding,
         "op7_quality": op7_quality,
+        "op9_packing": op9_packing,
         "op10_embed_dedup": op10_embed_dedup,
     }
 
