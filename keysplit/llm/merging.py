@@ -90,7 +90,7 @@ def merge(symbols: np.ndarray, offsets: np.ndarray, ranks: Ranks, merged: Callab
         sizes = sizes - np.bincount(row[at], minlength=len(name))
         changed = new[at]
         symbols, rank, row = symbols[keep], rank[keep], row[keep]
-        look = np.unique(np.concatenate((changed, changed[changed > 0] - 1)))
+        look = np.concatenate((changed, changed[changed > 0] - 1))
         rank[look] = NONE
         look = look[look + 1 < len(row)]
         look = look[row[look] == row[look + 1]]

@@ -79,7 +79,7 @@ def gram_sets(docs: DataFrame, width: int) -> DataFrame:
             for first, last in tx.row_chunks(offsets, 1 << 22):
                 part = offsets[first : last + 1]
                 grams, ends = tx.shingles(*tx.word_hashes(flat[part[0] : part[-1]], part - part[0]), width)
-                sets = [np.unique(grams[a:b]).tobytes() for a, b in zip(ends[:-1], ends[1:])]
+                sets = [tx.distinct(grams[a:b]).tobytes() for a, b in zip(ends[:-1], ends[1:])]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, last - first), pa.array(sets, pa.binary())], ["item", "payload"])
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "item long, payload binary")
@@ -92,7 +92,7 @@ def jaccard_links(threshold: float) -> lk.Verify:
         a, b = [np.frombuffer(x, np.uint64) for x in left], [np.frombuffer(x, np.uint64) for x in right]
         na, nb = np.array([len(x) for x in a]), np.array([len(x) for x in b])
         if len(a) == 1 or len(b) == 1:
-            common = np.array([[np.intersect1d(x, y, assume_unique=True).size for y in b] for x in a])
+            common = np.array([[int(_held(x, y).sum()) for y in b] for x in a])
         else:
             common = _common(a, b, na, nb)
         union = na[:, None] + nb[None, :] - common
@@ -101,9 +101,18 @@ def jaccard_links(threshold: float) -> lk.Verify:
     return verify
 
 
+def _held(values: np.ndarray, among: np.ndarray) -> np.ndarray:
+    """Which of the sorted distinct values occur among the others."""
+    if not len(values) or not len(among):
+        return np.zeros(len(values), bool)
+    among = np.sort(among)
+    return among[np.minimum(np.searchsorted(among, values), len(among) - 1)] == values
+
+
 def _common(a: list[np.ndarray], b: list[np.ndarray], na: np.ndarray, nb: np.ndarray, width: int = 4096) -> np.ndarray:
     flat_a, flat_b = np.concatenate(a), np.concatenate(b)
-    shared = np.intersect1d(flat_a, flat_b)
+    shared = tx.distinct(flat_a)
+    shared = shared[_held(shared, flat_b)]
     col_a, col_b = np.searchsorted(shared, flat_a), np.searchsorted(shared, flat_b)
     col_a, col_b = np.minimum(col_a, max(len(shared) - 1, 0)), np.minimum(col_b, max(len(shared) - 1, 0))
     total = np.zeros((len(a), len(b)), np.float64)

@@ -15,7 +15,6 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -24,7 +23,6 @@ from . import text as tx
 from .shared import cut
 
 LONGEST_WORD = 64
-_LETTERS = regex.compile(r"\p{L}+")
 _TAIL = re.compile(rb"(.*[a-z])([.,!?;:%&*#$|]+)", re.DOTALL)
 
 
@@ -104,10 +102,11 @@ class WordEncoder:
     def _letters(core: bytes) -> bytes | None:
         """The unit as the normalizer leaves it, if it is one run of letters."""
         text = core.decode("utf-8", "replace")
-        if "Σ" in text or "İ" in text or not _LETTERS.fullmatch(text):
+        # only letters on which every edition of Unicode agrees; the rest is the library's work
+        if not text.isalpha() or max(text) >= "\u0250" or "İ" in text:
             return None
         text = unicodedata.normalize("NFC", text).lower()
-        return text.encode() if _LETTERS.fullmatch(text) else None
+        return text.encode() if text.isalpha() and max(text) < "\u0250" else None
 
 
 def _byte_characters() -> list[str]:

@@ -43,6 +43,14 @@ def code_points(flat: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return points, starts[offsets]
 
 
+def distinct(values: np.ndarray) -> np.ndarray:
+    """Sorted distinct values; much quicker on integers than numpy's hash-based unique."""
+    values = np.sort(values)
+    if len(values) < 2:
+        return values
+    return values[np.concatenate(([True], values[1:] != values[:-1]))]
+
+
 def row_of(offsets: np.ndarray) -> np.ndarray:
     """Row number of every element."""
     return np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))

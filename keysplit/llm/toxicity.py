@@ -53,8 +53,8 @@ def present(points: np.ndarray, offsets: np.ndarray, keep: np.ndarray | None = N
         inside = at + n <= offsets[row + 1]
         at, row = at[inside], row[inside]
         value = slots[at].astype(np.int64) if keep is None else keep[slots[at]].astype(np.int64) - 1
-        found.append(np.unique((row << HASH_BITS) | value))
-    pairs = np.unique(np.concatenate(found))
+        found.append((row << HASH_BITS) | value)
+    pairs = tx.distinct(np.concatenate(found))
     return pairs >> HASH_BITS, pairs & ((1 << HASH_BITS) - 1)
 
 
