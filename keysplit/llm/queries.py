@@ -6,7 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import embed_dedup, ngram_join, packing, quality, sharding, toxicity
+from . import chat, embed_dedup, ngram_join, packing, quality, sharding, toxicity
+
+
+def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.op_rows(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -37,6 +41,7 @@ def op10_embed_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_chat_format": op1_chat_format,
         "op4_toxicity": op4_toxicity,
         "op5_ngram_join": op5_ngram_join,
         "op6_sharding": op6_sharding,
