@@ -24,8 +24,8 @@ BLOCK_ROWS, BLOCK_BYTES = 512, 8_000_000
 def learn_rotation(sample: np.ndarray, bits: int, rounds: int = 40, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """(mean, projection): principal components times the rotation that brings them nearest to the corners of a cube."""
     mean = sample.mean(axis=0)
-    _, _, axes = np.linalg.svd(sample - mean, full_matrices=True)
-    axes = axes[:bits].T
+    _, axes = np.linalg.eigh((sample - mean).T @ (sample - mean))
+    axes = axes[:, ::-1][:, :bits]
     flat = (sample - mean) @ axes
     turn, _ = np.linalg.qr(np.random.default_rng(seed).normal(size=(axes.shape[1],) * 2))
     for _ in range(rounds):
