@@ -21,7 +21,7 @@ from .shared import cut
 BLOCK_ROWS, BLOCK_BYTES = 512, 8_000_000
 
 
-def learn_rotation(sample: np.ndarray, bits: int, rounds: int = 40, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
+def learn_rotation(sample: np.ndarray, bits: int, rounds: int = 25, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """(mean, projection): principal components times the rotation that brings them nearest to the corners of a cube."""
     mean = sample.mean(axis=0)
     _, axes = np.linalg.eigh((sample - mean).T @ (sample - mean))
@@ -58,7 +58,7 @@ def _vectors(column: pa.Array) -> list[np.ndarray | None]:
     return [None if v is None else np.array([np.nan if c is None else c for c in v], np.float64) for v in column.to_pylist()]
 
 
-def fit(vectors: DataFrame, rows: int = 10_000, rotations: int = 8, bits: int = 64) -> list[tuple[np.ndarray, np.ndarray]]:
+def fit(vectors: DataFrame, rows: int = 4_000, rotations: int = 8, bits: int = 64) -> list[tuple[np.ndarray, np.ndarray]]:
     """Learns the rotations on at most `rows` usable vectors, in the order of a key hash."""
     some = vectors.where("vec_id is not null and embedding is not null").select("embedding", F.xxhash64("vec_id").alias("place"), "vec_id").orderBy("place", "vec_id").limit(rows)
     found = _vectors(some.select("embedding").toArrow().column(0).combine_chunks())

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, embed_dedup, ngram_join, packing, quality, sharding, toxicity
+from . import chat, embed_dedup, lm, ngram_join, packing, quality, sharding, toxicity
 
 
 def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -31,6 +31,10 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.op_rows(read(f"{sf_dir}/documents.parquet"), read(f"{sf_dir}/labels.parquet"))
 
 
+def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.op_rows(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
@@ -46,6 +50,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_ngram_join": op5_ngram_join,
         "op6_sharding": op6_sharding,
         "op7_quality": op7_quality,
+        "op8_lm_score": op8_lm_score,
         "op9_packing": op9_packing,
         "op10_embed_dedup": op10_embed_dedup,
     }

@@ -94,11 +94,20 @@ def labelled_sample(
     return out
 
 
+_POWERS: list[np.ndarray] = []
+
+
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """First n powers of an odd base modulo 2**64, and of its inverse."""
-    up, down = np.full(max(n, 1), 0x9E3779B97F4A7C15, np.uint64), np.full(max(n, 1), pow(0x9E3779B97F4A7C15, -1, 1 << 64), np.uint64)
+    """First n powers of an odd base modulo 2**64, and of its inverse. Workers keep the longest so far, up to a bound."""
+    if _POWERS and len(_POWERS[0]) >= n:
+        return _POWERS[0][:n], _POWERS[1][:n]
+    size = max(n, 1 << 20)
+    up, down = np.full(size, 0x9E3779B97F4A7C15, np.uint64), np.full(size, pow(0x9E3779B97F4A7C15, -1, 1 << 64), np.uint64)
     up[0] = down[0] = 1
-    return np.multiply.accumulate(up), np.multiply.accumulate(down)
+    up, down = np.multiply.accumulate(up), np.multiply.accumulate(down)
+    if size <= 1 << 22:
+        _POWERS[:] = [up, down]
+    return up[:n], down[:n]
 
 
 def mix(h: np.ndarray) -> np.ndarray:
