@@ -15,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..operators.bitfilter import MAX_BITS, apply_filter, build_filter
 from . import links as lk
 from . import text as tx
 from .shared import cut
@@ -131,6 +132,19 @@ def _common(a: list[np.ndarray], b: list[np.ndarray], na: np.ndarray, nb: np.nda
     return total
 
 
+def candidates(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(doc_id, text) of a superset of the wanted ids: a bit vector of bounded size thins the scan, so texts are not shuffled.
+
+    With too many ids for the largest vector, the exact semi-join does it.
+    """
+    texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    number = wanted.select(F.approx_count_distinct("doc_id")).first()[0]
+    bits = min(MAX_BITS, max(1 << 16, 1 << (16 * number).bit_length()))
+    if number > bits // 4:
+        return texts.join(wanted.distinct(), "doc_id", "left_semi")
+    return apply_filter(texts, "doc_id", build_filter(wanted, "doc_id", bits), bits)
+
+
 def similar(docs: DataFrame, threshold: float = 0.8, recall: float = 0.9999, hashes: int = 128, width: int = 5) -> DataFrame:
     """doc_id, class_id (smallest doc_id that links connect it to), n_links (other documents linked directly), kept.
 
@@ -145,8 +159,7 @@ def similar(docs: DataFrame, threshold: float = 0.8, recall: float = 0.9999, has
         .withColumn("size", F.col("grams") * 8)
     )
     met = cut(lk.members(classes, cut(lk.buckets_with_company(classes, BLOCK_ROWS, BLOCK_BYTES))))
-    wanted = met.select(F.col("item").alias("doc_id")).distinct()
-    sets = gram_sets(docs.join(wanted, "doc_id", "left_semi").select("doc_id", "text"), width).dropDuplicates(["item"])
+    sets = gram_sets(candidates(docs, met.select(F.col("item").alias("doc_id"))), width).dropDuplicates(["item"])
     rows_ = met.join(classes.select("item", "copies", "keys"), "item").join(sets, "item")
     found = cut(lk.compare(rows_, bands, jaccard_links(threshold)))
     links = found.groupBy("item").agg(F.sum("links").alias("links"))
