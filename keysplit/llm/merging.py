@@ -1,7 +1,8 @@
 """Byte-pair merging of many short words at once, on flat arrays.
 
-In each round every unfinished word merges all places of its best pair; finished words leave. That equals merging one pair at a
-time, best first and leftmost first, as long as a pair that holds a merged symbol ranks after the merge that made it.
+In each round every unfinished word merges its best pair; finished words leave. With `leftmost` that is one place at a time, best first
+and leftmost first. Without, all places of the pair merge at once, which is the same as long as a pair that holds a
+merged symbol ranks after the merge that made it.
 """
 
 from __future__ import annotations
@@ -51,7 +52,7 @@ class PairTable:
 Ranks = Callable[[np.ndarray, np.ndarray], np.ndarray]
 
 
-def merge(symbols: np.ndarray, offsets: np.ndarray, ranks: Ranks, merged: Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+def merge(symbols: np.ndarray, offsets: np.ndarray, ranks: Ranks, merged: Callable[[np.ndarray, np.ndarray, np.ndarray], np.ndarray], leftmost: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Final symbols of all words and their offsets. merged(left, right, rank) gives the new symbols."""
     n = len(offsets) - 1
     sizes = np.diff(offsets)
@@ -79,7 +80,10 @@ def merge(symbols: np.ndarray, offsets: np.ndarray, ranks: Ranks, merged: Callab
         row = np.repeat(np.arange(len(name)), sizes)
         here = rank == best[row]
         at = np.flatnonzero(here)
-        if (here[1:] & here[:-1]).any():  # overlapping places, as in aaa: every second one of a run
+        if leftmost:
+            of = row[at]
+            at = at[np.concatenate(([True], of[1:] != of[:-1]))]
+        elif (here[1:] & here[:-1]).any():  # overlapping places, as in aaa: every second one of a run
             run = np.concatenate(([0], np.cumsum(np.diff(at) != 1)))
             first = np.concatenate(([0], np.flatnonzero(np.diff(run)) + 1))
             at = at[(np.arange(len(at)) - first[run]) % 2 == 0]

@@ -6,13 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, embed_dedup, lm, ngram_join, packing, quality, sharding, toxicity
+from . import chat, embed_dedup, lm, ngram_join, packing, quality, sharding, subwords, toxicity
 
 
 def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.op_rows(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
+def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return subwords.digests(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     read = spark.read.parquet
     return toxicity.op_rows(read(f"{sf_dir}/documents.parquet"), read(f"{sf_dir}/labels.parquet"))
@@ -46,6 +50,7 @@ def op10_embed_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_chat_format": op1_chat_format,
+        "op3_sentencepiece": op3_sentencepiece,
         "op4_toxicity": op4_toxicity,
         "op5_ngram_join": op5_ngram_join,
         "op6_sharding": op6_sharding,
