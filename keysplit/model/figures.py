@@ -22,7 +22,7 @@ def grid(spark: SparkSession, rows: list[tuple], names: str) -> DataFrame:
 
 
 def values(rows: list[tuple], names: str) -> str:
-    return f"SELECT * FROM (VALUES {', '.join('(' + ', '.join(map(repr, r)) + ')' for r in rows)}) v({names})"
+    return f"SELECT * FROM (VALUES {', '.join('(' + ', '.join(f'{x!r}e0' if isinstance(x, float) else repr(x) for x in r) + ')' for r in rows)}) v({names})"
 
 
 def _volume(ratio: float) -> list[tuple]:

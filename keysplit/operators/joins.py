@@ -17,13 +17,14 @@ METHODS = ("auto", "nl", "sm", "ph", "phf", "smf")
 HOWS = ("inner", "left", "right", "full", "left_semi", "left_anti")
 BROADCAST_BYTES = 64 << 20
 MAX_PASSES = 8
+MAX_BUCKETS = 1 << 16
 #: which operand a filter may thin without changing the result
 _THINS = {"inner": "ab", "left_semi": "ab", "left": "b", "left_anti": "b", "right": "a", "full": ""}
 
 
 def estimated_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate of a DataFrame; no job is run."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 class _Pair:
@@ -87,6 +88,7 @@ def join(
     held = b if how in ("left_anti", "left_semi", "left") else a
     if method == "auto":
         method = "nl" if how not in ("full", "right") and estimated_bytes(held) <= BROADCAST_BYTES // 8 else "ph"
+    k = (parts or default_parts(a, b)) if method in ("ph", "phf") else 0  # before filters blur the estimates
     if method in ("phf", "smf"):
         if null_safe:
             raise ValueError("filters drop null keys; a null-safe join takes ph or sm")
@@ -100,7 +102,7 @@ def join(
     elif method == "sm":
         out = pair.a.hint("merge").join(pair.b.hint("merge"), pair.condition(), how)
     else:
-        out = _partitioned(pair, parts or default_parts(a, b), fanout, family)
+        out = _partitioned(pair, k, fanout, family)
     out = pair.shown(out)
     return out.select(*needed) if needed is not None else out
 
@@ -108,7 +110,7 @@ def join(
 def default_parts(a: DataFrame, b: DataFrame, target: int = 256 << 20) -> int:
     """Buckets so that the smaller operand's bucket fits the target; at least the session's shuffle partitions."""
     least = int(a.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return max(least, pieces(min(estimated_bytes(a), estimated_bytes(b)), target, 0.8))
+    return min(MAX_BUCKETS, max(least, pieces(min(estimated_bytes(a), estimated_bytes(b)), target, 0.8)))
 
 
 def _thinned(a, b, on, sides, bits, seeds, rounds, family) -> tuple[DataFrame, DataFrame]:

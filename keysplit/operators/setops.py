@@ -98,6 +98,7 @@ def intersect(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | Non
     method, b = _check(method, ("nl", "sm", "ph", "phf")), _aligned(a, b)
     cols = list(a.columns)
     if method == "phf":
+        parts = parts or default_parts(a, b)
         a2, b2 = bitfilter.filter_exchange(_keyed(a), _keyed(b), "__h", rounds, bits)
         a, b, method = a2.select(*cols), b2.select(*cols), "ph"
     # duplicates go before the exchange
@@ -109,6 +110,7 @@ def difference(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | No
     method, b = _check(method, ("nl", "sm", "ph", "phf")), _aligned(a, b)
     cols = list(a.columns)
     if method == "phf":
+        parts = parts or default_parts(a, b)
         a2, b2 = _keyed(a), _keyed(b)
         fb = bitfilter.build_filter(b2, "__h", bits)
         sure = bitfilter.apply_filter(a2, "__h", fb, bits, keep="fail").select(*cols)
