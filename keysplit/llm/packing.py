@@ -33,7 +33,7 @@ class WordEncoder:
     in a dictionary of bounded size. Units of letters are merged together in bulk; all others go through the library.
     """
 
-    def __init__(self, path: str, most_units: int = 600_000) -> None:
+    def __init__(self, path: str, most_units: int = 300_000) -> None:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -138,7 +138,7 @@ def pieces(docs: DataFrame, path: str, capacity: int, final_id: int = 0) -> Data
         end = np.array([final_id], "<u4").tobytes()
         for batch in batches:
             flat, offsets = tx.text_bytes(batch.column(1))
-            for first, last in tx.row_chunks(offsets, 1 << 22):
+            for first, last in tx.row_chunks(offsets, 1 << 21):
                 data = flat[offsets[first] : offsets[last]].tobytes()
                 at = (offsets[first : last + 1] - offsets[first]).tolist()
                 row, number, start, length, crc = [], [], [], [], []

@@ -24,3 +24,8 @@ def cut(df: DataFrame) -> DataFrame:
     path = f"{shared_folder(spark)}/keysplit-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """At most so many rows in an Arrow batch, so that batches of long texts fit beside an executor's heap."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", rows)
