@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, embed_dedup, lm, ngram_join, packing, quality, sharding, subwords, toxicity
+from . import chat, embed_dedup, lm, ngram_join, packing, quality, search, sharding, subwords, toxicity
 from .shared import bounded_batches
 
 
@@ -14,6 +14,10 @@ def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.op_rows(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
 
 
+def op2_bm25_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return search.top_k(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return subwords.digests(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
@@ -59,6 +63,7 @@ def _bounded(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[Spark
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     found = {
         "op1_chat_format": op1_chat_format,
+        "op2_bm25_search": op2_bm25_search,
         "op3_sentencepiece": op3_sentencepiece,
         "op4_toxicity": op4_toxicity,
         "op5_ngram_join": op5_ngram_join,
