@@ -18,13 +18,17 @@ HOWS = ("inner", "left", "right", "full", "left_semi", "left_anti")
 BROADCAST_BYTES = 64 << 20
 MAX_PASSES = 8
 MAX_BUCKETS = 1 << 16
+UNKNOWN_BYTES = 1 << 55
 #: which operand a filter may thin without changing the result
 _THINS = {"inner": "ab", "left_semi": "ab", "left": "b", "left_anti": "b", "right": "a", "full": ""}
 
 
 def estimated_bytes(df: DataFrame) -> int:
-    """Catalyst's size estimate of a DataFrame; no job is run."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    """Catalyst's size estimate of a DataFrame, without a job. Where Catalyst knows nothing, rows are counted."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if size < UNKNOWN_BYTES:
+        return size
+    return df.count() * sum(20 if f.dataType.typeName() in ("string", "binary", "array", "map", "struct") else 8 for f in df.schema.fields)
 
 
 class _Pair:
@@ -199,3 +203,26 @@ def salted_join(a: DataFrame, b: DataFrame, on: On, salts: int = 16) -> DataFram
     left = a.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     right = b.withColumn("__salt", F.pmod(F.xxhash64(F.lit(31), *encoded_keys(b, b.columns)), F.lit(salts)).cast("int"))
     return join(left, right, [*key_pairs(on), ("__salt", "__salt")], method="ph").drop("__salt")
+
+
+def cogrouped_hash_join(a: DataFrame, b: DataFrame, on: str, k: int) -> DataFrame:
+    """Inner join with the in-bucket hash lists written out in Python; for teaching and tests, buckets must fit in memory."""
+    import pyarrow as pa
+
+    pair = _Pair(a, b, on, "inner")
+    names = [*a.columns, *pair.b_rest]
+    kinds = {f.name: f for f in [*a.schema.fields, *b.schema.fields]}
+    firsts, at_a, at_b, rest = set(a.columns), a.columns.index(on), b.columns.index(on), [b.columns.index(c) for c in pair.b_rest]
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        lists: dict = {}
+        for row in zip(*(c.to_pylist() for c in left.columns[:-1])):
+            if row[at_a] is not None:
+                lists.setdefault(row[at_a], []).append(row)
+        out = [(*x, *(row[i] for i in rest)) for row in zip(*(c.to_pylist() for c in right.columns[:-1])) for x in lists.get(row[at_b], [])]
+        types = [left.schema.field(n).type if n in firsts else right.schema.field(n).type for n in names]
+        return pa.table([pa.array([r[i] for r in out], t) for i, t in enumerate(types)], names)
+
+    schema = ", ".join(f"`{n}` {kinds[n].dataType.simpleString()}" for n in names)
+    left = a.withColumn("__b", bucket_of(encoded_keys(a, [on]), k)).groupBy("__b")
+    return left.cogroup(b.withColumn("__b", bucket_of(encoded_keys(b, [on]), k)).groupBy("__b")).applyInArrow(run, schema)
