@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 HASH_SPACE = float(1 << 48)
+LANES, LANE = 256, -1  # a shard number that no shard has
 
 
 def draw(key: Column, shard: int) -> Column:
@@ -37,13 +38,12 @@ def rendezvous(key: Column, weights: Sequence[float]) -> Column:
     return -(F.greatest(*best) if len(best) > 1 else best[0])["below"]
 
 
-def place(rows: DataFrame, shard: str, order: Sequence[str], slots: str = "slot", lanes: int = 256) -> DataFrame:
+def place(rows: DataFrame, shard: str, lane: Column, order: Sequence[str], slots: str = "slot") -> DataFrame:
     """Adds a number to each row, gapless from 0 within its shard.
 
-    A shard is numbered in `lanes` parts: rows are counted in parts, the counts give each part its first number, and rows count on
-    within it. So no task holds more than a part, and only shards x lanes counts meet in one.
+    A shard is numbered in lanes, parts of a fixed number: rows are counted in lanes, the counts give each lane its first number, and rows count on
+    within it. So no task holds more than a lane, and only shards x lanes counts meet in one.
     """
-    lane = F.pmod(F.xxhash64(*order), F.lit(lanes))
     dealt = rows.withColumn("_lane", lane)
     counts = dealt.groupBy(shard, "_lane").agg(F.count("*").alias("_n"))
     before = Window.partitionBy(shard).orderBy("_lane").rowsBetween(Window.unboundedPreceding, -1)
@@ -72,5 +72,23 @@ def shard_documents(docs: DataFrame, shards: int = 8, weights: Sequence[float] |
         rendezvous(key, given).cast("int").alias("shard"),
         rendezvous(key, more).cast("int").alias("grown_shard"),
     )
-    placed = place(small, "shard", ["doc_id", "text_crc32", "size"])
+    placed = place(small, "shard", F.pmod(draw(key, LANE), F.lit(LANES)), ["doc_id", "text_crc32", "size"])
     return placed.select("doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard")
+
+
+def oracle_sql(shards: int = 8) -> str:
+    """The rows of shard_documents with equal weights, in DuckDB SQL. The checksum runs over half bytes with a table made from its polynomial."""
+    table = []
+    for i in range(16):
+        for _ in range(4):
+            i = i >> 1 ^ (0xEDB88320 if i & 1 else 0)
+        table.append(i)
+    draw_ = lambda s: f"CAST('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), 'null') || ':{s}'), 1, 12) AS BIGINT)"
+    best = lambda n: f"list_position([{', '.join(f'd{s}' for s in range(n))}], greatest({', '.join(f'd{s}' for s in range(n))})) - 1"
+    halves = "list_transform(range(0, 2 * strlen(t)), lambda i: instr('0123456789ABCDEF', h[xor(i, 1) + 1]) - 1)"
+    crc = f"xor(4294967295, list_reduce(list_prepend(CAST(4294967295 AS BIGINT), {halves}), lambda c, n: xor(c >> 4, {table}[(xor(c, n) & 15) + 1])))"
+    return f"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS t, hex(encode(coalesce(text, ''))) AS h, {', '.join(f'{draw_(s)} AS d{s}' for s in range(shards + 1))}, {draw_(LANE)} % {LANES} AS lane FROM documents),
+s AS (SELECT doc_id, strlen(t) + 1 AS size, CAST({crc} AS BIGINT) AS text_crc32, CAST({best(shards)} AS INTEGER) AS shard, CAST({best(shards + 1)} AS INTEGER) AS grown_shard, lane FROM d)
+SELECT doc_id, size, text_crc32, 'key' AS law, shard, row_number() OVER (PARTITION BY shard ORDER BY lane, doc_id, text_crc32, size) - 1 AS slot, grown_shard FROM s
+"""
