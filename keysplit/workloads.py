@@ -11,7 +11,7 @@ from functools import partial
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .functions import around
+from .functions import around, samples
 from .functions.keys import bucket_of
 from .model import figures
 from .operators import bitfilter as bf
@@ -19,6 +19,7 @@ from .operators import overflow, setops
 from .operators.joins import join, salted_join
 from .operators.split import bucket_histogram, split, split_staged
 from .sources.tables import read_table
+from .streaming import replays
 
 Query = Callable[[SparkSession, str], DataFrame]
 ALL = ("nl", "sm", "ph", "phf")
@@ -386,7 +387,7 @@ def queries() -> dict[str, Query]:
         pivot_status_priority, topk_orders, topk_per_customer,
     ):
         q[f.__name__] = f
-    return q | figures.queries()
+    return q | figures.queries() | samples.queries() | replays.queries()
 
 
 def oracle_sql() -> dict[str, str]:
@@ -464,4 +465,4 @@ def oracle_sql() -> dict[str, str]:
         f"SELECT '{c}' AS cutoff, (SELECT count(*) FROM lineitem WHERE {bit('l_orderkey', 65536)} IN (SELECT {bit('o_orderkey', 65536)} FROM orders WHERE o_orderdate < TIMESTAMP '{c}')) AS survivors, (SELECT count(*) FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderdate < TIMESTAMP '{c}')) AS true_matches"
         for c in ("1995-02-01", "1995-07-01", "1997-01-01", "2001-01-01")
     )
-    return out | {"filter_selectivity": cutoffs} | figures.oracle_sql()
+    return out | {"filter_selectivity": cutoffs} | figures.oracle_sql() | samples.oracle_sql() | replays.oracle_sql()
