@@ -127,7 +127,7 @@ def scores(column: pa.Array, model: ToxicityModel) -> np.ndarray:
     return _sigmoid(logit)
 
 
-def fit(docs: DataFrame, labels: DataFrame, rows: int = 6000, max_bytes: int = 40_000_000) -> ToxicityModel:
+def fit(docs: DataFrame, labels: DataFrame, rows: int = 8000, max_bytes: int = 40_000_000) -> ToxicityModel:
     """Trains on at most `rows` labelled texts and `max_bytes` bytes with crc32(doc_id) mod 5 other than 0."""
     return train(tx.labelled_sample(docs, labels, "toxic", 5, 0, rows, max_bytes))
 
