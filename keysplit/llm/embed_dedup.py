@@ -21,7 +21,7 @@ from .shared import cut
 BLOCK_ROWS, BLOCK_BYTES = 512, 8_000_000
 
 
-def learn_rotation(sample: np.ndarray, bits: int, rounds: int = 25, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
+def learn_rotation(sample: np.ndarray, bits: int, rounds: int = 12, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """(mean, projection): principal components times the rotation that brings them nearest to the corners of a cube."""
     mean = sample.mean(axis=0)
     _, axes = np.linalg.eigh((sample - mean).T @ (sample - mean))
