@@ -93,7 +93,7 @@ def union(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | None =
     return project(a.unionByName(b), a.columns, method, parts)
 
 
-def intersect(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | None = None, bits: int = 1 << 22, rounds: int = 2) -> DataFrame:
+def intersect(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | None = None, bits: int = 1 << 22, rounds: int = 1) -> DataFrame:
     """Rows of both, once each."""
     method, b = _check(method, ("nl", "sm", "ph", "phf")), _aligned(a, b)
     cols = list(a.columns)
