@@ -194,7 +194,15 @@ def keep_one(docs: DataFrame, threshold: float = 0.8) -> DataFrame:
     found = cut(similar(docs, threshold).where("doc_id is not null").select("doc_id", "kept"))
     gone = found.where("not kept").select("doc_id")
     again = found.groupBy("doc_id").count().where("count > 1").select("doc_id")
-    left = docs.join(gone, "doc_id", "left_anti")
-    single = left.join(again, "doc_id", "left_anti")
-    repeated = left.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
+    touched = cut(gone.unionByName(again).distinct())
+    number = touched.count()
+    bits = min(MAX_BITS, max(1 << 16, 1 << (16 * number).bit_length()))
+    if number <= bits // 4:  # only rows that a bit vector can't clear are shuffled
+        marks = cut(build_filter(touched, "doc_id", bits))
+        sure, unsure = apply_filter(docs, "doc_id", marks, bits, keep="fail"), apply_filter(docs, "doc_id", marks, bits)
+    else:
+        sure, unsure = docs.limit(0), docs
+    left = unsure.join(gone, "doc_id", "left_anti")
+    single = sure.unionByName(left.join(again, "doc_id", "left_anti").select(*docs.columns))
+    repeated = left.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
     return single.unionByName(repeated).select(*docs.columns)

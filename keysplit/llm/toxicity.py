@@ -110,7 +110,7 @@ def _points(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return tx.code_points(*tx.text_bytes(pa.array(texts, pa.large_string())))
 
 
-def _blocks(sample: list[tuple[str, int]], rows: int = 200) -> Iterator[tuple[list[str], np.ndarray]]:
+def _blocks(sample: list[tuple[str, int]], rows: int = 50) -> Iterator[tuple[list[str], np.ndarray]]:
     for k in range(0, len(sample), rows):
         part = sample[k : k + rows]
         yield [t for t, _ in part], np.array([y for _, y in part])
@@ -127,7 +127,7 @@ def scores(column: pa.Array, model: ToxicityModel) -> np.ndarray:
     return _sigmoid(logit)
 
 
-def fit(docs: DataFrame, labels: DataFrame, rows: int = 8000, max_bytes: int = 40_000_000) -> ToxicityModel:
+def fit(docs: DataFrame, labels: DataFrame, rows: int = 6000, max_bytes: int = 24_000_000) -> ToxicityModel:
     """Trains on at most `rows` labelled texts and `max_bytes` bytes with crc32(doc_id) mod 5 other than 0."""
     return train(tx.labelled_sample(docs, labels, "toxic", 5, 0, rows, max_bytes))
 
