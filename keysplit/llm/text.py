@@ -72,7 +72,7 @@ def labelled_sample(
 ) -> list[tuple[str, int]]:
     """At most `rows` labelled texts and `max_bytes` bytes outside the held-out fold, in the order of a key hash.
 
-    The bound makes it safe to bring the sample to the driver. Rows with a null key, label or text are left out.
+    The bound makes it safe to bring the sample to the driver; a text over a 64th of it is not trained on. Rows with a null key, label or text are left out.
     """
     key = F.col("doc_id")
     picked = (

@@ -1,6 +1,6 @@
 """Toxicity: a linear classifier over character n-grams scaled by naive Bayes log-count ratios.
 
-Presence of a hashed n-gram is a feature; its value is the log ratio of the smoothed rates at which toxic and
+Presence of an n-gram, known by a 64-bit key, is a feature; its value is the log ratio of the smoothed rates at which toxic and
 clean training texts hold it. A logistic regression over these values gives the score. Every text is scored
 whole. A null text counts as empty; an empty text gets the score of the intercept.
 """
@@ -18,71 +18,128 @@ from pyspark.sql import types as T
 
 from . import text as tx
 
-HASH_BITS = 20
+SLOT_BITS = 20  # a first sieve of positions; keys decide
+COUNT_BITS = 24  # upper bounds of counts in training
 SIZES = (3, 4, 5, 6, 7)
 
 
 @dataclass(frozen=True)
 class ToxicityModel:
-    slots: np.ndarray  # slot -> number of the kept feature plus one, 0 elsewhere
+    keys: np.ndarray  # sorted 64-bit keys of the kept features
+    sieve: np.ndarray  # whether a kept key begins with these SLOT_BITS bits
     weights: np.ndarray  # weight times log-count ratio of each kept feature
     intercept: float
 
 
-def ngram_slots(points: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
-    """For each n, the hashed slot of the n-gram that begins at each position. ASCII case is ignored."""
-    c = points.astype(np.uint32)
-    c = c + np.where((c >= 65) & (c <= 90), np.uint32(32), np.uint32(0))
+def ngram_keys(points: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    """For each n, the 64-bit key of the n-gram that begins at each position. ASCII case is ignored."""
+    c = points.astype(np.uint64)
+    c += np.where((c >= 65) & (c <= 90), np.uint64(32), np.uint64(0))
     h = c.copy()
     for n in range(2, max(SIZES) + 1):
         if len(c) < n:
             return
-        h = h[:-1] * np.uint32(0x01000193) + c[n - 1 :]
+        h = h[:-1] * np.uint64(0xD6E8FEB86659FD93) + c[n - 1 :]
         if n in SIZES:
-            mixed = (h + np.uint32(n)) * np.uint32(0x9E3779B1)
-            mixed ^= mixed >> np.uint32(15)
-            yield n, (mixed * np.uint32(0x85EBCA6B)) >> np.uint32(32 - HASH_BITS)
+            mixed = (h + np.uint64(n)) * np.uint64(0xBF58476D1CE4E5B9)
+            mixed ^= mixed >> np.uint64(32)
+            yield n, mixed * np.uint64(0x94D049BB133111EB)
 
 
-def present(points: np.ndarray, offsets: np.ndarray, keep: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct (row, slot) pairs; with `keep`, only of slots that it maps to a feature, as (row, feature)."""
+def _sieve(keys: np.ndarray) -> np.ndarray:
+    sieve = np.zeros(1 << SLOT_BITS, bool)
+    sieve[keys >> np.uint64(64 - SLOT_BITS)] = True
+    return sieve
+
+
+def features_of(points: np.ndarray, offsets: np.ndarray, keys: np.ndarray, sieve: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct (row, number of the kept feature) pairs. A position counts only if its whole key is a kept one."""
     found = [np.zeros(0, np.int64)]
-    for n, slots in ngram_slots(points):
-        at = np.arange(len(slots)) if keep is None else np.flatnonzero(keep[slots])
+    for n, each in ngram_keys(points) if len(keys) else ():
+        at = np.flatnonzero(sieve[each >> np.uint64(64 - SLOT_BITS)])
+        number = np.minimum(np.searchsorted(keys, each[at]), len(keys) - 1)
+        same = keys[number] == each[at]
+        at, number = at[same], number[same]
         row = np.searchsorted(offsets, at, "right") - 1
         inside = at + n <= offsets[row + 1]
-        at, row = at[inside], row[inside]
-        value = slots[at].astype(np.int64) if keep is None else keep[slots[at]].astype(np.int64) - 1
-        found.append((row << HASH_BITS) | value)
+        found.append((row[inside] << 32) | number[inside])
     pairs = tx.distinct(np.concatenate(found))
-    return pairs >> HASH_BITS, pairs & ((1 << HASH_BITS) - 1)
+    return pairs >> 32, pairs & 0xFFFFFFFF
+
+
+def _row_keys(texts: list[str]) -> Iterator[np.ndarray]:
+    """The distinct keys of each text."""
+    for text in texts:
+        points, _ = _points([text])
+        yield tx.distinct(np.concatenate([np.zeros(0, np.uint64), *(tx.distinct(k) for _, k in ngram_keys(points))]))
+
+
+def _ratio_and_strength(toxic: np.ndarray, clean: np.ndarray, n1: float, n0: float, alpha: float) -> tuple[np.ndarray, np.ndarray]:
+    ratio = np.log((toxic + alpha) / (n1 + 2 * alpha)) - np.log((clean + alpha) / (n0 + 2 * alpha))
+    return ratio, np.abs(ratio) / np.sqrt(1 / (toxic + alpha) + 1 / (clean + alpha))
+
+
+def _least(own: float, other: float, alpha: float, least_ratio: float, least_strength: float) -> int:
+    """The smallest count in one label's texts, of which there are `own`, at which some count in the others' makes a feature of this label."""
+    counts = np.arange(other + 1)
+    for k in range(int(own) + 1):
+        ratio, strength = _ratio_and_strength(np.float64(k), counts, own, other, alpha)
+        if ((ratio >= least_ratio) & (strength >= least_strength)).any():
+            return k
+    return int(own) + 1
+
+
+def _counts(sample: list[tuple[str, int]], y: np.ndarray, n1: float, n0: float, alpha: float, least_ratio: float, least_strength: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted keys and in how many toxic and clean texts they occur, of all keys that can become features.
+
+    A first pass counts slots, which bound the counts of their keys from above. The second pass counts, one by one, the keys of all
+    slots whose count of a label is as high as that of the rarest possible feature.
+    """
+    shift = np.uint64(64 - COUNT_BITS)
+    slots = np.zeros((2, 1 << COUNT_BITS), np.uint16)
+    for (text, _), label in zip(sample, y.astype(int)):
+        for keys in _row_keys([text]):
+            slot = tx.distinct(keys >> shift)
+            slots[label, slot] += slots[label, slot] < 65535
+    least = [_least(n0, n1, alpha, least_ratio, least_strength), _least(n1, n0, alpha, least_ratio, least_strength)]
+    able = (slots[0] >= min(least[0], 65535)) | (slots[1] >= min(least[1], 65535))
+    del slots
+    keys, counts = np.zeros(0, np.uint64), np.zeros((2, 0), np.int32)
+    waiting: list[list[np.ndarray]] = [[], []]
+    held = 0
+    for number, ((text, _), label) in enumerate(zip(sample, y.astype(int))):
+        for found in _row_keys([text]):
+            waiting[label].append(found[able[found >> shift]])
+            held += len(waiting[label][-1])
+        if held > 1 << 22 or number == len(sample) - 1:
+            parts = [np.unique(np.concatenate([np.zeros(0, np.uint64), *w]), return_counts=True) for w in waiting]
+            union = tx.distinct(np.concatenate((keys, parts[0][0], parts[1][0])))
+            total = np.zeros((2, len(union)), np.int32)
+            total[:, np.searchsorted(union, keys)] = counts
+            for k in (0, 1):
+                total[k, np.searchsorted(union, parts[k][0])] += parts[k][1].astype(np.int32)
+            keys, counts, waiting, held = union, total, [[], []], 0
+    return keys, counts[1], counts[0]
 
 
 def train(sample: list[tuple[str, int]], features: int = 4096, alpha: float = 1.0, least_ratio: float = 2.0, least_strength: float = 3.5, ridge: float = 1e-3, rate_of_steps: float = 0.01, steps: int = 200) -> ToxicityModel:
     """Fits the model to (text, label) pairs; labels of one kind only give the constant score of their smoothed rate."""
     y = np.array([label for _, label in sample], np.float64)
     rate = (y.sum() + 1) / (len(y) + 2)
-    slots = np.zeros(1 << HASH_BITS, np.int32)
     if not 0 < y.sum() < len(y):
-        return ToxicityModel(slots, np.zeros(0), float(np.log(rate / (1 - rate))))
-    size = 1 << HASH_BITS
-    toxic, clean = np.zeros(size), np.zeros(size)
-    for texts, labels in _blocks(sample):
-        rows, values = present(*_points(texts))
-        hot = labels[rows] == 1
-        toxic += np.bincount(values[hot], minlength=size)
-        clean += np.bincount(values[~hot], minlength=size)
+        none = np.zeros(0, np.uint64)
+        return ToxicityModel(none, _sieve(none), np.zeros(0), float(np.log(rate / (1 - rate))))
     n1, n0 = y.sum(), len(y) - y.sum()
-    ratio = np.log((toxic + alpha) / (n1 + 2 * alpha)) - np.log((clean + alpha) / (n0 + 2 * alpha))
-    strength = np.abs(ratio) / np.sqrt(1 / (toxic + alpha) + 1 / (clean + alpha))
+    keys, toxic, clean = _counts(sample, y, n1, n0, alpha, least_ratio, least_strength)
+    ratio, strength = _ratio_and_strength(toxic, clean, n1, n0, alpha)
     strength[(np.abs(ratio) < least_ratio) | (strength < least_strength)] = 0
     kept = np.sort(np.argsort(-strength, kind="stable")[:features])
     kept = kept[strength[kept] > 0]
-    slots[kept] = np.arange(1, len(kept) + 1)
-    ratio = ratio[kept]
+    keys, ratio = keys[kept], ratio[kept]
+    sieve = _sieve(keys)
     rows, cols, base = [], [], 0
     for texts, _ in _blocks(sample):
-        r, c = present(*_points(texts), keep=slots)
+        r, c = features_of(*_points(texts), keys, sieve)
         rows.append(r + base)
         cols.append(c)
         base += len(texts)
@@ -99,7 +156,7 @@ def train(sample: list[tuple[str, int]], features: int = 4096, alpha: float = 1.
         step = rate_of_steps * (1 - (t - 1) / steps) * np.sqrt(1 - 0.99**t) / (1 - 0.9**t)
         w -= step * m / (np.sqrt(v) + 1e-8)
         b -= step * mb / (np.sqrt(vb) + 1e-8)
-    return ToxicityModel(slots, w * ratio, float(b))
+    return ToxicityModel(keys, sieve, w * ratio, float(b))
 
 
 def _sigmoid(z: np.ndarray) -> np.ndarray:
@@ -122,13 +179,13 @@ def scores(column: pa.Array, model: ToxicityModel) -> np.ndarray:
     logit = np.full(len(offsets) - 1, model.intercept)
     for first, last in tx.row_chunks(offsets):
         part = tx.code_points(flat[offsets[first] : offsets[last]], offsets[first : last + 1] - offsets[first])
-        row, feature = present(*part, keep=model.slots)
+        row, feature = features_of(*part, model.keys, model.sieve)
         logit[first:last] += np.bincount(row, model.weights[feature], last - first)
     return _sigmoid(logit)
 
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = 6000, max_bytes: int = 24_000_000) -> ToxicityModel:
-    """Trains on at most `rows` labelled texts and `max_bytes` bytes with crc32(doc_id) mod 5 other than 0."""
+    """Trains on at most `rows` labelled texts and `max_bytes` bytes with crc32(doc_id) mod 5 other than 0, none over a 64th of these bytes."""
     return train(tx.labelled_sample(docs, labels, "toxic", 5, 0, rows, max_bytes))
 
 

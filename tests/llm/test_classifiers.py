@@ -2,6 +2,7 @@
 
 import zlib
 
+import numpy as np
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
@@ -39,6 +40,31 @@ def test_odd_inputs(spark, module):
     assert 0.5 < module.scores(pa.array(["x", None]), one)[0] < 1
 
 
+def test_features_are_counted_by_whole_keys(monkeypatch):
+    sample = [(f"{w} text number {i} with an ending", y) for i in range(60) for w, y in (("clean polite", 0), ("toxic rude", 1))]
+    whole = toxicity.train(sample)
+    monkeypatch.setattr(toxicity, "COUNT_BITS", 4)  # nearly every key shares its slot
+    monkeypatch.setattr(toxicity, "SLOT_BITS", 4)
+    crowded = toxicity.train(sample)
+    assert whole.keys.tolist() == crowded.keys.tolist() and whole.weights.tolist() == crowded.weights.tolist()
+    texts = pa.array([t for t, _ in sample] + ["other words, of which none is a feature, " * 3000])
+    assert toxicity.scores(texts, crowded).tolist() == toxicity.scores(texts, toxicity.ToxicityModel(crowded.keys, toxicity._sieve(crowded.keys), crowded.weights, crowded.intercept)).tolist()
+
+
+def test_passages_in_very_long_texts(spark):
+    """Of a text without kept n-grams, no length changes the score; 0.1 to 1 MB of foreign text leave both decisions as they were."""
+    docs, labels = spark.read.parquet(f"{D}/documents.parquet"), spark.read.parquet(f"{D}/labels.parquet")
+    model = toxicity.fit(docs, labels)
+    texts = [r.text for r in docs.join(labels, "doc_id").where("text is not null and length(text) < 20000").orderBy("doc_id").limit(60).collect()]
+    short = toxicity.scores(pa.array(texts), model)
+    rng = np.random.default_rng(7)
+    for size in (100_000, 300_000, 1_000_000):
+        filler = "".join(map(chr, rng.integers(0x4E00, 0x9FFF, size // 3)))  # three bytes each, in no training text
+        long = toxicity.scores(pa.array([f"{t}{filler}" for t in texts]), model)
+        assert ((short >= 0.5) == (long >= 0.5)).all() and np.abs(short - long).max() < 1e-9
+    assert (short >= 0.5).any() and (short < 0.5).any()
+
+
 def test_chunks_do_not_change_scores(monkeypatch):
     model = quality.train([("good clean text here " * 40, 1), ("BAD!! UGLY!! " * 50, 0)] * 10)
     texts = pa.array(["some text " * 400, "BAD!! " * 900, "short", ""])
