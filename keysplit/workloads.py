@@ -57,6 +57,13 @@ def join_two_keys(m: str, s: SparkSession, d: str) -> DataFrame:
     return rows.groupBy("l_suppkey").agg(F.count("*").alias("pairs"))
 
 
+def join_two_keys_all(m: str, s: SparkSession, d: str) -> DataFrame:
+    """The self join of all line items; `join_two_keys` keeps a tenth of its left side, as its SQL does."""
+    li = t(s, d, "lineitem", "l_partkey", "l_suppkey", "l_orderkey")
+    rows = join(li.withColumnRenamed("l_orderkey", "first_order"), li, ["l_partkey", "l_suppkey"], method=m).where("first_order <> l_orderkey")
+    return rows.groupBy("l_suppkey").agg(F.count("*").alias("pairs"))
+
+
 def join_customer_orders_uneven(m: str, s: SparkSession, d: str) -> DataFrame:
     rows = join(t(s, d, "customer", "c_custkey", "c_mktsegment"), t(s, d, "orders", "o_custkey"), [("c_custkey", "o_custkey")], method=m)
     return rows.groupBy("c_mktsegment").agg(F.count("*").alias("n"))
@@ -139,6 +146,14 @@ def null_rows(op: str, m: str, s: SparkSession, d: str) -> DataFrame:
     return {"union": setops.union, "intersect": setops.intersect, "difference": setops.difference}[op](row(0), row(1).where("a is null or a % 3 <> 0"), m)
 
 
+def null_rows_by_date(op: str, m: str, s: SparkSession, d: str) -> DataFrame:
+    """All orders, those before 1998 against those since."""
+    o = t(s, d, "orders", "o_custkey", "o_orderstatus", "o_orderdate")
+    row = lambda when: o.where(when).select(F.nullif(F.col("o_custkey") % 40, F.lit(0)).alias("a"), F.nullif(F.col("o_orderstatus"), F.lit("F")).alias("b"))
+    a, b = row("o_orderdate < '1998-01-01'"), row("o_orderdate >= '1998-01-01'").where("a is null or a % 3 <> 0")
+    return {"union": setops.union, "intersect": setops.intersect, "difference": setops.difference}[op](a, b, m)
+
+
 def project_order_custkeys(m: str, s: SparkSession, d: str) -> DataFrame:
     return setops.project(t(s, d, "orders"), ["o_custkey"], m, passes=3 if m == "nl" else 1)
 
@@ -263,9 +278,14 @@ def filter_serial(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
+def shipped_keys(s: SparkSession, d: str) -> DataFrame:
+    """Line items by their date, so that early orders without one of them are left over."""
+    return t(s, d, "lineitem", "l_orderkey", "l_shipdate").where("l_shipdate >= '1995-04-01'").select(F.col("l_orderkey").alias("k"))
+
+
 def filter_two_way(s: SparkSession, d: str) -> DataFrame:
     """Rows of both operands after each round, a key hash of its own each time."""
-    a, b, out = early_orders(s, d), line_keys(s, d).where("k % 3 = 0"), None
+    a, b, out = early_orders(s, d), shipped_keys(s, d), None
     for r in range(3):
         x, y = bf.filter_exchange(a, b, "k", r, MODULAR_BITS, "modular", 3)
         one = x.agg(F.count("*").alias("a_rows")).join(F.broadcast(y.agg(F.count("*").alias("b_rows")))).select(F.lit(r).alias("round"), "a_rows", "b_rows")
@@ -274,7 +294,7 @@ def filter_two_way(s: SparkSession, d: str) -> DataFrame:
 
 
 def filter_cascade(s: SparkSession, d: str) -> DataFrame:
-    a, b, out = early_orders(s, d), line_keys(s, d).where("k % 3 = 0"), None
+    a, b, out = early_orders(s, d), shipped_keys(s, d), None
     for p, (x, y) in enumerate(bf.split_filtered(a, b, "k", 4, 3, 2048)):
         one = x.agg(F.count("*").alias("a_rows")).join(F.broadcast(y.agg(F.count("*").alias("b_rows")))).select(F.lit(p + 1).alias("stage"), "a_rows", "b_rows")
         out = one if out is None else out.unionByName(one)
@@ -350,6 +370,7 @@ def queries() -> dict[str, Query]:
     for name, f, methods in (
         ("join_orders_lineitem", join_orders_lineitem, smf),
         ("join_two_keys", join_two_keys, ALL),
+        ("join_two_keys_all", join_two_keys_all, ALL),
         ("join_customer_orders_uneven", join_customer_orders_uneven, ALL),
         ("join_even_orders_firstline", join_even_orders_firstline, ALL),
         ("join_uneven_lineitem", join_uneven_lineitem, ALL),
@@ -375,6 +396,7 @@ def queries() -> dict[str, Query]:
         q |= _methods(f"{op}_urgent_low", partial(urgent_low, op), ALL)
     for op in ("union", "intersect", "difference"):
         q |= _methods(f"setop_null_rows_{op}", partial(null_rows, op), ALL)
+        q |= _methods(f"setop_null_rows_by_date_{op}", partial(null_rows_by_date, op), ALL)
         q[f"{op}_all_urgent_low"] = partial(bags, op)
     for how, methods in (("left_semi", ALL), ("left_anti", ALL), ("left", ALL), ("right", ("sm", "ph", "phf")), ("full", ("sm", "ph"))):
         q |= _methods(f"{how}_customer_orders", partial(kinds, how), methods)
@@ -397,6 +419,8 @@ def oracle_sql() -> dict[str, str]:
     urgent = "SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT'"
     low = "SELECT o_custkey FROM orders WHERE o_orderpriority = '5-LOW'"
     nulls = lambda k: f"SELECT nullif(o_custkey % 40, 0) AS a, nullif(o_orderstatus, 'F') AS b FROM orders WHERE o_orderkey % 3 = {k}"
+    dated = lambda when: f"SELECT nullif(o_custkey % 40, 0) AS a, nullif(o_orderstatus, 'F') AS b FROM orders WHERE o_orderdate {when} TIMESTAMP '1998-01-01'"
+    since = f"SELECT * FROM ({dated('>=')}) WHERE a IS NULL OR a % 3 <> 0"
     right = f"SELECT * FROM ({nulls(1)}) WHERE a IS NULL OR a % 3 <> 0"
     rich = "(SELECT c_custkey FROM customer WHERE c_acctbal > 5000)"
     rush = "(SELECT o_custkey, o_orderkey FROM orders WHERE o_orderpriority = '1-URGENT')"
@@ -406,6 +430,7 @@ def oracle_sql() -> dict[str, str]:
     base = {
         "join_orders_lineitem": f"SELECT o_orderpriority, count(*) AS n, {cents('l_extendedprice')} AS revenue FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderdate < TIMESTAMP '1995-07-01' GROUP BY 1",
         "join_two_keys": "SELECT b.l_suppkey, count(*) AS pairs FROM lineitem a JOIN lineitem b ON a.l_partkey = b.l_partkey AND a.l_suppkey = b.l_suppkey WHERE a.l_orderkey % 10 = 0 AND a.l_orderkey <> b.l_orderkey GROUP BY 1",
+        "join_two_keys_all": "SELECT b.l_suppkey, count(*) AS pairs FROM lineitem a JOIN lineitem b ON a.l_partkey = b.l_partkey AND a.l_suppkey = b.l_suppkey WHERE a.l_orderkey <> b.l_orderkey GROUP BY 1",
         "join_customer_orders_uneven": "SELECT c_mktsegment, count(*) AS n FROM customer JOIN orders ON c_custkey = o_custkey GROUP BY 1",
         "join_even_orders_firstline": "SELECT o_orderstatus, count(*) AS n, CAST(sum(l_partkey) AS BIGINT) AS parts FROM orders JOIN (SELECT l_orderkey, l_partkey FROM lineitem QUALIFY row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) = 1) ON o_orderkey = l_orderkey GROUP BY 1",
         "join_uneven_lineitem": f"SELECT a.l_orderkey % 10 AS digit, count(*) AS n, CAST(sum(a.l_partkey) AS BIGINT) AS parts FROM (SELECT * FROM lineitem WHERE {tenth} = 0) a JOIN (SELECT * FROM lineitem WHERE {tenth} <> 0) b ON a.l_orderkey = b.l_orderkey GROUP BY 1",
@@ -432,6 +457,9 @@ def oracle_sql() -> dict[str, str]:
         "setop_null_rows_union": f"{nulls(0)} UNION {right}",
         "setop_null_rows_intersect": f"{nulls(0)} INTERSECT {right}",
         "setop_null_rows_difference": f"{nulls(0)} EXCEPT {right}",
+        "setop_null_rows_by_date_union": f"{dated('<')} UNION {since}",
+        "setop_null_rows_by_date_intersect": f"{dated('<')} INTERSECT {since}",
+        "setop_null_rows_by_date_difference": f"{dated('<')} EXCEPT {since}",
         "left_semi_customer_orders": f"SELECT c_custkey FROM {rich} WHERE c_custkey IN (SELECT o_custkey FROM {rush})",
         "left_anti_customer_orders": f"SELECT c_custkey FROM {rich} WHERE c_custkey NOT IN (SELECT o_custkey FROM {rush})",
         "left_customer_orders": f"SELECT c_custkey, count(o_orderkey) AS n FROM {rich} LEFT JOIN {rush} ON c_custkey = o_custkey GROUP BY 1",

@@ -39,6 +39,24 @@ def test_queries_agree_with_sql(spark, con, name):
     assert oracle.compare(spark, con, D, workloads.queries()[name], workloads.oracle_sql()[name]) is None
 
 
+WHOLE = [f"join_two_keys_all__{m}" for m in workloads.ALL] + [f"setop_null_rows_by_date_{op}__{m}" for op in ("union", "intersect", "difference") for m in workloads.ALL]
+
+
+@pytest.mark.parametrize("name", WHOLE)
+def test_queries_over_all_rows_agree_with_sql(spark, con, name):
+    assert oracle.compare(spark, con, D, workloads.queries()[name], workloads.oracle_sql()[name]) is None
+
+
+def test_no_row_is_left_out_by_its_number(spark, con):
+    pairs = con.execute("SELECT count(*) FROM lineitem a JOIN lineitem b USING (l_partkey, l_suppkey) WHERE a.l_orderkey <> b.l_orderkey").fetchone()[0]
+    assert workloads.join_two_keys_all("ph", spark, D).agg(F.sum("pairs")).first()[0] == pairs
+    early = con.execute("SELECT count(*) FROM orders WHERE o_orderdate < TIMESTAMP '1995-07-01'").fetchone()[0]
+    lines, hit = con.execute("SELECT count(*), count(*) FILTER (l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderdate < TIMESTAMP '1995-07-01')) FROM lineitem WHERE l_shipdate >= TIMESTAMP '1995-04-01'").fetchone()
+    assert workloads.shipped_keys(spark, D).count() == lines and {r.k % 3 for r in workloads.shipped_keys(spark, D).collect()} == {0, 1, 2}
+    last = workloads.filter_two_way(spark, D).where("round = 2").first()
+    assert last.a_rows < early and hit <= last.b_rows < lines
+
+
 def test_join_methods_agree(spark):
     rows = lambda n, m: spark.range(n).select(F.nullif(F.col("id") % m, F.lit(3)).alias("k"), F.col("id").alias(f"v{m}"))
     a, b = rows(60, 7), rows(90, 11)
