@@ -8,13 +8,13 @@ leaves the smallest sum of squared counts of open sequences per residual gap; a
 from __future__ import annotations
 
 import json
-import re
 import unicodedata
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -23,22 +23,25 @@ from . import text as tx
 from .shared import cut
 
 LONGEST_WORD = 64
-_TAIL = re.compile(rb"(.*[a-z])([.,!?;:%&*#$|]+)", re.DOTALL)
+_TAIL = b".,!?;:%&*#$|"
+_SMALL = frozenset(range(ord("a"), ord("z") + 1))
 
 
 class WordEncoder:
     """Ids of whole texts by a word-end BPE file, exactly as the tokenizers library gives them without special tokens.
 
     Its normalizer and splitter never join text across ASCII white space, so each white-space separated unit is encoded once and kept
-    in a dictionary of bounded size. Units of letters are merged together in bulk; all others go through the library.
+    in dictionaries of bounded size: when the new one is full it becomes the old one, from which units that come again are
+    taken over. Units of letters are merged together in bulk; all others go through the library.
     """
 
-    def __init__(self, path: str, most_units: int = 300_000) -> None:
+    def __init__(self, path: str, most_units: int = 200_000) -> None:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.most_units = most_units
         self.known: dict[bytes, bytes] = {}
+        self.old: dict[bytes, bytes] = {}
         with open(path, encoding="utf-8") as f:
             model = json.load(f)["model"]
         vocab, suffix = model["vocab"], model["end_of_word_suffix"]
@@ -51,30 +54,53 @@ class WordEncoder:
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each UTF-8 text."""
-        units = [self._units(t) for t in texts]
-        if len(self.known) > self.most_units:
-            self.known.clear()
-        missing = set().union(*units) - self.known.keys() if units else set()
-        if missing:
-            self._learn(missing)
-        known = self.known
-        return [b"".join([known[u] for u in row]) for row in units]
+        flat, ends = np.frombuffer(b"".join(texts), np.uint8), np.concatenate(([0], np.cumsum([len(t) for t in texts], dtype=np.int64)))
+        ids, at = self.ids(flat, ends)
+        return [ids[a:b].tobytes() for a, b in zip(at[:-1], at[1:])]
 
-    @staticmethod
-    def _units(text: bytes) -> list[bytes]:
-        # lower-casing first could form a special token or let a combining mark join its letter
-        return (text if b"<|" in text or b"\xcc" in text or b"\xcd" in text else text.lower()).split()
+    def ids(self, flat: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts, end to end, and their offsets. Each distinct unit of the texts is looked up once."""
+        if len(self.known) > self.most_units:
+            self.known, self.old = {}, self.known
+        data = np.ascontiguousarray(flat[offsets[0] : offsets[-1]]).tobytes()
+        texts = _strings(data, offsets - offsets[0])
+        if b"<|" in data or b"\xcc" in data or b"\xcd" in data:
+            # lower-casing first could form a special token or let a combining mark join its letter
+            marked = [b"<|" in t or b"\xcc" in t or b"\xcd" in t for t in _pieces(texts)]
+            lower = pc.if_else(pa.array(marked, pa.bool_()), texts, pc.ascii_lower(texts))
+        else:
+            lower = pc.ascii_lower(texts)
+        split = pc.ascii_split_whitespace(lower)
+        coded = split.flatten().dictionary_encode()
+        units = _pieces(coded.dictionary)
+        self.known[b""] = b""  # what white space at an end leaves
+        found = list(map(self.known.get, units))
+        if None in found:
+            missing = {u for u, ids in zip(units, found) if ids is None}
+            again = missing & self.old.keys()
+            self.known.update((u, self.old[u]) for u in again)
+            self._learn(missing - again)
+            found = list(map(self.known.__getitem__, units))
+        sizes = np.fromiter(map(len, found), np.int64, len(found)) // 4
+        code = coded.indices.to_numpy()
+        each = sizes[code]
+        ends = np.concatenate(([0], np.cumsum(each)))
+        spot = np.arange(int(ends[-1])) + np.repeat((np.cumsum(sizes) - sizes)[code] - ends[:-1], each)
+        return np.frombuffer(b"".join(found), "<u4")[spot], ends[split.offsets.to_numpy() - split.offsets[0].as_py()]
 
     def _learn(self, missing: set[bytes]) -> None:
-        parts: dict[bytes, tuple[bytes, bytes]] = {}
+        parts: dict[bytes, bytes] = {}  # units of a core and a tail of marks
         cores = set()
         for unit in missing:
-            m = _TAIL.fullmatch(unit)
-            if m:
-                parts[unit] = m.groups()
-                cores.update(m.groups())
+            core = unit.rstrip(_TAIL)
+            if len(core) < len(unit) and core and core[-1] in _SMALL:
+                parts[unit] = core
+                cores.add(core)
+                cores.add(unit[len(core) :])
             else:
                 cores.add(unit)
+        for core in cores & self.old.keys():
+            self.known[core] = self.old[core]
         cores -= self.known.keys()
         words, spelled, others = [], [], []
         for core in cores:
@@ -95,8 +121,7 @@ class WordEncoder:
         for core in others:
             ids = self.library.encode(core.decode("utf-8", "replace"), add_special_tokens=False).ids
             self.known[core] = np.array(ids, "<u4").tobytes()
-        for unit, (core, tail) in parts.items():
-            self.known[unit] = self.known[core] + self.known[tail]
+        self.known.update((unit, self.known[core] + self.known[unit[len(core) :]]) for unit, core in parts.items())
 
     @staticmethod
     def _letters(core: bytes) -> bytes | None:
@@ -105,10 +130,24 @@ class WordEncoder:
         # only letters on which every edition of Unicode agrees; the rest is the library's work
         if not text.isalpha() or max(text) >= "\u0250" or "İ" in text:
             return None
+        if text.islower() and unicodedata.is_normalized("NFC", text):
+            return core
         text = unicodedata.normalize("NFC", text).lower()
         return text.encode() if text.isalpha() and max(text) < "\u0250" else None
 
 
+def _strings(data: bytes, offsets: np.ndarray) -> pa.Array:
+    """Bytes as strings, without a check: the kernels used on them change ASCII bytes only."""
+    return pa.LargeStringArray.from_buffers(len(offsets) - 1, pa.py_buffer(offsets.astype(np.int64)), pa.py_buffer(data))
+
+
+def _pieces(texts: pa.Array) -> list[bytes]:
+    _, ends, data = texts.buffers()
+    at = np.frombuffer(ends, np.int64)[texts.offset : texts.offset + len(texts) + 1].tolist() if len(texts) else [0]
+    held = data.to_pybytes() if data is not None else b""
+    return [held[a:b] for a, b in zip(at[:-1], at[1:])]
+
+
 def _byte_characters() -> list[str]:
     """The printable character that byte-level vocabularies show for each byte: itself where printable, else 256 and up in turn."""
     shown, spare = [], 256
@@ -138,17 +177,17 @@ def pieces(docs: DataFrame, path: str, capacity: int, final_id: int = 0) -> Data
         end = np.array([final_id], "<u4").tobytes()
         for batch in batches:
             flat, offsets = tx.text_bytes(batch.column(1))
-            for first, last in tx.row_chunks(offsets, 1 << 21):
-                data = flat[offsets[first] : offsets[last]].tobytes()
-                at = (offsets[first : last + 1] - offsets[first]).tolist()
+            for first, last in tx.row_chunks(offsets, 1 << 22):
+                ids, at = encoder(path).ids(flat, offsets[first : last + 1])
                 row, number, start, length, crc = [], [], [], [], []
-                for i, ids in enumerate(encoder(path).encode([data[a:b] for a, b in zip(at[:-1], at[1:])])):
-                    ids += end
-                    for k, a in enumerate(range(0, len(ids), capacity * 4)):
-                        part = ids[a : a + capacity * 4]
+                for i, (a, b) in enumerate(zip(at[:-1].tolist(), at[1:].tolist())):
+                    for k, c in enumerate(range(a, b + 1, capacity)):
+                        part = ids[c : min(c + capacity, b)].tobytes()
+                        if c + capacity > b:
+                            part += end
                         row.append(first + i)
                         number.append(k)
-                        start.append(a // 4)
+                        start.append(c - a)
                         length.append(len(part) // 4)
                         crc.append(zlib.crc32(part))
                 yield pa.RecordBatch.from_arrays(
@@ -199,7 +238,8 @@ def pack(cut_pieces: DataFrame, capacity: int, lane_rows: int = 200_000) -> Data
         return lane.drop_columns("lane").append_column("sequence_id", pa.array(sequence + base)).append_column("offset", pa.array(offset))
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
-    dealt = cut_pieces.withColumn("lane", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(lanes)).cast("int"))
+    # the place in the written table parts rows that are equal in every column
+    dealt = cut_pieces.withColumn("lane", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32", F.monotonically_increasing_id()), F.lit(lanes)).cast("int"))
     return dealt.groupBy("lane").applyInArrow(run, schema)
 
 
