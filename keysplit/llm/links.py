@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .shared import cut
+from .shared import cut, discard
 
 #: (payloads of one block, payloads of the other) -> boolean matrix of linked pairs
 Verify = Callable[[list[bytes], list[bytes]], np.ndarray]
@@ -157,24 +157,37 @@ def _counted(item, copies, left, right, linked) -> tuple[np.ndarray, np.ndarray,
     return names[held], root[held], links[held]
 
 
+def _with_least(rows: DataFrame, size: int, most_hot: int = 500) -> DataFrame:
+    """(a, b, m): m is the least b of each a. An a with a large share of the rows is joined by broadcast, so its rows stay spread.
+
+    At most `most_hot` values of a can have more than a `most_hot`-th of the `size` rows, which bounds the broadcast.
+    """
+    limit = max(256, size // most_hot)
+    least = rows.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
+    hot = F.broadcast(least.where(F.col("n") > limit).select("a", "m").limit(most_hot + 1))
+    rare = least.where(F.col("n") <= limit).select("a", "m")
+    return rows.join(hot, "a").unionByName(rows.join(F.broadcast(hot.select("a")), "a", "left_anti").join(rare, "a"))
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(item, component): for every item on an edge (item, root), the smallest item that edges connect it to.
 
     Alternates two steps over the edges: each item hands its smallest neighbour to its larger neighbours, then
-    to its smaller ones and itself. Every round ends in a written table; the edges stop changing when each
+    to its smaller ones and itself. Every round ends in a written table, of which the last is kept; the edges stop changing when each
     points from an item to the smallest of its component.
     """
     edges = cut(edges.where("item <> root").select(F.greatest("item", "root").alias("a"), F.least("item", "root").alias("b")).distinct())
     state = None
+    size = edges.count()
     for _ in range(most_rounds):
         both = edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-        large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.select("a", F.col("m").alias("b")))
-        edges = cut(small.where("a <> b").distinct())
+        large = _with_least(both, 2 * size).where("b > a").select(F.col("b").alias("a"), F.least("m", "a").alias("b")).where("a <> b").distinct()
+        low = _with_least(large, size)
+        small = low.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.where("b = m").select("a", F.col("m").alias("b")))
+        before, edges = edges, cut(small.where("a <> b").distinct())
+        discard(before)
         now = edges.agg(F.count("*"), F.expr("bit_xor(xxhash64(a, b))"), F.expr("bit_xor(xxhash64(b, a, 1))")).first()
         if now == state:
             return edges.select(F.col("a").alias("item"), F.col("b").alias("component"))
-        state = now
+        state, size = now, int(now[0])
     raise RuntimeError(f"components are still changing after {most_rounds} rounds")

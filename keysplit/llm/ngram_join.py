@@ -18,7 +18,7 @@ from pyspark.sql import types as T
 from ..operators.bitfilter import MAX_BITS, apply_filter, build_filter
 from . import links as lk
 from . import text as tx
-from .shared import cut
+from .shared import cut, discard
 
 BLOCK_ROWS, BLOCK_BYTES = 256, 8_000_000
 
@@ -139,7 +139,7 @@ def candidates(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """
     texts = docs.where("doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     number = wanted.select(F.approx_count_distinct("doc_id")).first()[0]
-    bits = min(MAX_BITS, max(1 << 16, 1 << (16 * number).bit_length()))
+    bits = _bits(number)
     if number > bits // 4:
         return texts.join(wanted.distinct(), "doc_id", "left_semi")
     return apply_filter(texts, "doc_id", build_filter(wanted, "doc_id", bits), bits)
@@ -162,6 +162,7 @@ def similar(docs: DataFrame, threshold: float = 0.8, recall: float = 0.9999, has
     sets = gram_sets(candidates(docs, met.select(F.col("item").alias("doc_id"))), width).dropDuplicates(["item"])
     rows_ = met.join(classes.select("item", "copies", "keys"), "item").join(sets, "item")
     found = cut(lk.compare(rows_, bands, jaccard_links(threshold)))
+    discard(met)
     links = found.groupBy("item").agg(F.sum("links").alias("links"))
     joined = classes.select("mark", "mark2", "grams", "item", "copies").join(links, "item", "left").join(lk.components(found.select("item", "root")), "item", "left")
     named = joined.select(
@@ -189,20 +190,30 @@ def similar(docs: DataFrame, threshold: float = 0.8, recall: float = 0.9999, has
 def keep_one(docs: DataFrame, threshold: float = 0.8) -> DataFrame:
     """The rows of docs, all columns kept, without all but the smallest doc_id of each class.
 
-    Rows that repeat both doc_id and text count as one document; rows without a doc_id stay.
+    Rows that repeat both doc_id and text count as one document; rows without a doc_id stay. Texts are hardly shuffled: one bit vector clears most rows
+    that stay, another most rows that go, and only rows that pass both meet the exact list of ids.
     """
-    found = cut(similar(docs, threshold).where("doc_id is not null").select("doc_id", "kept"))
-    gone = found.where("not kept").select("doc_id")
-    again = found.groupBy("doc_id").count().where("count > 1").select("doc_id")
-    touched = cut(gone.unionByName(again).distinct())
+    found = similar(docs, threshold).where("doc_id is not null").select("doc_id", "kept")
+    state = cut(found.groupBy("doc_id").agg(F.min("kept").alias("kept"), F.count("*").alias("copies")))
+    touched, staying = state.where("not kept or copies > 1").select("doc_id"), state.where("kept").select("doc_id", "copies")
     number = touched.count()
-    bits = min(MAX_BITS, max(1 << 16, 1 << (16 * number).bit_length()))
-    if number <= bits // 4:  # only rows that a bit vector can't clear are shuffled
-        marks = cut(build_filter(touched, "doc_id", bits))
-        sure, unsure = apply_filter(docs, "doc_id", marks, bits, keep="fail"), apply_filter(docs, "doc_id", marks, bits)
+    bits = _bits(number)
+    if number > bits // 4:  # too many for the largest vector
+        exact, sure = docs, None
     else:
-        sure, unsure = docs.limit(0), docs
-    left = unsure.join(gone, "doc_id", "left_anti")
-    single = sure.unionByName(left.join(again, "doc_id", "left_anti").select(*docs.columns))
-    repeated = left.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
-    return single.unionByName(repeated).select(*docs.columns)
+        first = cut(build_filter(touched, "doc_id", bits))
+        staying = cut(apply_filter(staying, "doc_id", first, bits))
+        bits2 = _bits(staying.count())
+        second = cut(build_filter(staying.select("doc_id"), "doc_id", bits2, (1,)))
+        sure = apply_filter(docs, "doc_id", first, bits, keep="fail")
+        exact = apply_filter(apply_filter(docs, "doc_id", first, bits), "doc_id", second, bits2, (1,))
+    checked = exact.where("doc_id is not null").join(staying.withColumnRenamed("copies", "__copies"), "doc_id")
+    single = checked.where("__copies = 1").select(*docs.columns)
+    repeated = checked.where("__copies > 1").dropDuplicates(["doc_id", "text"]).select(*docs.columns)
+    if sure is None:
+        sure = docs.where("doc_id is null")
+    return sure.unionByName(single).unionByName(repeated).select(*docs.columns)
+
+
+def _bits(number: int) -> int:
+    return min(MAX_BITS, max(1 << 16, 1 << (16 * number).bit_length()))

@@ -7,12 +7,16 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_PATH = "_keysplit_path"
+
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder named in spark.checkpoint.dir; a temporary one where it is unset, as in tests."""
+    """The folder named in spark.checkpoint.dir; where it is unset, a temporary one on a single machine, as in tests."""
     context = spark.sparkContext
     named = spark.conf.get("spark.checkpoint.dir", None) or context.getCheckpointDir()
     if not named:
+        if not context.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="keysplit-"))
         named = context.getCheckpointDir()
     return named.rstrip("/")
@@ -23,7 +27,19 @@ def cut(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/keysplit-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    setattr(out, _PATH, path)
+    return out
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Deletes tables made by `cut`, from which nothing more will be computed."""
+    for table in tables:
+        path = getattr(table, _PATH, None)
+        if path is not None:
+            jvm, session = table.sparkSession._jvm, table.sparkSession._jsparkSession
+            where = jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(session.sessionState().newHadoopConf()).delete(where, True)
 
 
 def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
