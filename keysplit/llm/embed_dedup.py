@@ -2,28 +2,37 @@
 
 Rotations are learned on a bounded sample so that the signs of the rotated principal components make balanced codes. Codes are cut
 into short substrings, one hash table each; vectors that agree in a whole substring are candidates, so every pair
-within `tables - 1` bits over all codes is found for sure. Candidates link if their cosine in double precision reaches the
-threshold. Only vectors of the same label meet, and rows with a null label or an unusable vector link with nothing.
+within `tables - 1` bits over all codes is found for sure. How long substrings are, and whether codes are taken about the mean (more balanced) or about
+the origin (blind to no common direction), is chosen by the recall that the tables have on pairs of the sample at the threshold; if
+none reaches the target, all vectors of a label meet. Candidates link if their labels are equal and their cosine in double precision reaches the
+threshold.
+
+Rows with a null vec_id, a null label or an unusable vector (null, empty, zero, with a null or non-finite component) link with nothing, as do vectors of
+different lengths. Rows that repeat a vec_id are vectors of their own.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import links as lk
-from .shared import cut
+from . import text as tx
+from .shared import cut, discard
 
-BLOCK_ROWS, BLOCK_BYTES = 512, 8_000_000
+BLOCK_ROWS, BLOCK_BYTES = 1024, 8_000_000
+TABLES, WIDTHS = 32, (16, 12, 10, 8, 6)
 
 
-def learn_rotation(sample: np.ndarray, bits: int, rounds: int = 12, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
+def learn_rotation(sample: np.ndarray, bits: int, centred: bool = True, rounds: int = 25, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """(mean, projection): principal components times the rotation that brings them nearest to the corners of a cube."""
-    mean = sample.mean(axis=0)
+    mean = sample.mean(axis=0) if centred else np.zeros(sample.shape[1])
     _, axes = np.linalg.eigh((sample - mean).T @ (sample - mean))
     axes = axes[:, ::-1][:, :bits]
     flat = (sample - mean) @ axes
@@ -34,88 +43,170 @@ def learn_rotation(sample: np.ndarray, bits: int, rounds: int = 12, seed: int =
     return mean, axes @ turn
 
 
-def substrings(vectors: np.ndarray, learned: list[tuple[np.ndarray, np.ndarray]], width: int) -> np.ndarray:
-    """(n, tables) integers: each is `width` bits of a code."""
-    out = []
-    for mean, projection in learned:
-        bits = (vectors - mean) @ projection >= 0
-        for a in range(0, bits.shape[1] - width + 1, width):
-            out.append(bits[:, a : a + width] @ (1 << np.arange(width, dtype=np.int64)))
-    return np.stack(out, axis=1)
-
-
-def usable(vectors: list[np.ndarray | None], size: int) -> tuple[np.ndarray, np.ndarray]:
-    """Matrix of unit vectors in double precision and which rows have one."""
-    good = np.array([v is not None and len(v) == size and bool(np.isfinite(v).all()) and bool(np.any(v != 0)) for v in vectors], bool)
-    x = np.zeros((len(vectors), size))
-    for i in np.flatnonzero(good):
-        x[i] = vectors[i]
-    norm = np.linalg.norm(x, axis=1)
-    return x / np.where(norm > 0, norm, 1)[:, None], good
-
+@dataclass(frozen=True)
+class Coder:
+    """Keys of `TABLES` hash tables for vectors of one length; with a width of 0 all vectors have the same keys."""
+
+    mean: np.ndarray
+    projection: np.ndarray  # one column for each bit
+    width: int
+
+    def keys(self, vectors: np.ndarray, labels: np.ndarray) -> np.ndarray:
+        """(n, tables) hashes of the table's number, the label, the vectors' length and a substring of the code."""
+        base = tx.mix(labels.astype(np.int64).view(np.uint64) + np.uint64(1)) + tx.mix(np.array([vectors.shape[1]], np.uint64))
+        out = np.empty((len(vectors), TABLES), np.uint64)
+        bits = (vectors @ self.projection >= self.mean @ self.projection).reshape(len(vectors), TABLES, self.width) if self.width else None
+        for t in range(TABLES):
+            code = bits[:, t] @ (np.uint64(1) << np.arange(self.width, dtype=np.uint64)) if self.width else np.uint64(0)
+            out[:, t] = tx.mix(tx.mix(base + np.uint64(t)) ^ code)
+        return out.view(np.int64)
+
+    def meet(self, a: np.ndarray, b: np.ndarray) -> float:
+        """Share of the pairs (a[i], b[i]) that agree in a table."""
+        none = np.zeros(len(a), np.int64)
+        return float((self.keys(a, none) == self.keys(b, none)).any(axis=1).mean()) if len(a) else 1.0
+
+
+def units(x: np.ndarray) -> np.ndarray:
+    """Vectors of length one; scaled by their largest component first, so that squares neither vanish nor overflow."""
+    most = np.abs(x).max(axis=1, keepdims=True)
+    x = x / np.where(most > 0, most, 1)
+    norm = np.linalg.norm(x, axis=1, keepdims=True)
+    return x / np.where(norm > 0, norm, 1)
+
+
+def by_length(column: pa.Array) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(row numbers, unit vectors) of the usable rows of a list column, for each length of vector."""
+    if isinstance(column, pa.ChunkedArray):
+        column = column.combine_chunks()
+    ends = column.offsets.to_numpy().astype(np.int64)
+    values = pc.fill_null(column.values.cast(pa.float64()), float("nan")).to_numpy(zero_copy_only=False)
+    sizes = np.where(column.is_valid().to_numpy(zero_copy_only=False), np.diff(ends), 0)
+    for size in np.unique(sizes[sizes > 0]).tolist():
+        rows = np.flatnonzero(sizes == size)
+        x = values[ends[rows][:, None] + np.arange(size)]
+        good = np.isfinite(x).all(axis=1) & (x != 0).any(axis=1)
+        if good.any():
+            yield rows[good], units(x[good])
+
+
+def near_pairs(x: np.ndarray, threshold: float, most: int = 4000, seed: int = 7) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Pairs to measure recall on: sample vectors with others made at the threshold, and with sample vectors little above it."""
+    rng = np.random.default_rng(seed)
+    a = x[rng.integers(0, len(x), most)]
+    side = rng.normal(size=a.shape)
+    side -= (side * a).sum(axis=1, keepdims=True) * a
+    norm = np.linalg.norm(side, axis=1, keepdims=True)
+    made = (a, threshold * a + np.sqrt(max(0, 1 - threshold**2)) * side / np.where(norm > 0, norm, 1)) if x.shape[1] > 1 else (a, a)
+    first, second = [], []
+    for at in range(0, len(x), 512):
+        i, j = np.nonzero(np.abs(x[at : at + 512] @ x.T - (1 + threshold) / 2) <= (1 - threshold) / 2)
+        keep = i + at < j
+        first.append(i[keep] + at)
+        second.append(j[keep])
+    first, second = np.concatenate(first), np.concatenate(second)
+    some = rng.permutation(len(first))[:most]
+    return [made, (x[first[some]], x[second[some]])]
+
+
+def learn(x: np.ndarray, threshold: float, target: float = 0.95, bits: int = 64) -> Coder:
+    """The coder of the fewest candidates among those whose tables find `target` of the pairs at the threshold."""
+    size = x.shape[1]
+    pairs = near_pairs(x, threshold)
+    rng = np.random.default_rng(11)
+    any_two = x[rng.integers(0, len(x), 20_000)], x[rng.integers(0, len(x), 20_000)]
+    best: tuple[float, Coder] | None = None
+    for centred in (True, False):
+        made: list[np.ndarray] = []
+        mean = x.mean(axis=0) if centred else np.zeros(size)
+        while sum(p.shape[1] for p in made) < TABLES * WIDTHS[0]:
+            made.append(learn_rotation(x, min(bits, size), centred, seed=len(made))[1])
+            if len(made) >= 16 and size < 32:  # short vectors: the rest by random directions
+                made.append(rng.normal(size=(size, TABLES * WIDTHS[0])))
+        projection = np.concatenate(made, axis=1)
+        for width in WIDTHS:
+            coder = Coder(mean, projection[:, : TABLES * width], width)
+            if min(coder.meet(a, b) for a, b in pairs) >= target:
+                share = coder.meet(*any_two)
+                if best is None or share < best[0]:
+                    best = share, coder
+                break
+    return best[1] if best else Coder(np.zeros(size), np.zeros((size, 0)), 0)
+
+
+def fit(vectors: DataFrame, threshold: float, rows: int = 4_000) -> dict[int, Coder]:
+    """A coder for each length of vector among at most `rows` usable vectors, in the order of a key hash."""
+    some = vectors.where("vec_id is not null and embedding is not null").select("embedding", F.xxhash64("vec_id").alias("place"), "vec_id").orderBy("place", "vec_id").limit(rows)
+    found = some.select("embedding").toArrow().column(0)
+    return {x.shape[1]: learn(x, threshold) for _, x in by_length(found)}
 
-def _vectors(column: pa.Array) -> list[np.ndarray | None]:
-    return [None if v is None else np.array([np.nan if c is None else c for c in v], np.float64) for v in column.to_pylist()]
 
+def cosine_links(threshold: float) -> lk.Verify:
+    """Payloads are a label and a unit vector."""
 
-def fit(vectors: DataFrame, rows: int = 4_000, rotations: int = 8, bits: int = 64) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Learns the rotations on at most `rows` usable vectors, in the order of a key hash."""
-    some = vectors.where("vec_id is not null and embedding is not null").select("embedding", F.xxhash64("vec_id").alias("place"), "vec_id").orderBy("place", "vec_id").limit(rows)
-    found = _vectors(some.select("embedding").toArrow().column(0).combine_chunks())
-    sizes = [len(v) for v in found if v is not None and len(v)]
-    if not sizes:
-        return []
-    size = max(set(sizes), key=sizes.count)
-    x, good = usable(found, size)
-    if not good.any():
-        return []
-    return [learn_rotation(x[good], min(bits, size), seed=s) for s in range(rotations)]
-
-
-def cosine_links(size: int, threshold: float) -> lk.Verify:
     def verify(left: list[bytes], right: list[bytes]) -> np.ndarray:
-        a, b = (np.frombuffer(b"".join(x), np.float64).reshape(-1, size) for x in (left, right))
-        return a @ b.T >= threshold
+        linked = np.zeros((len(left), len(right)), bool)
+        for size in {len(p) for p in left} & {len(p) for p in right}:
+            at, to = ([i for i, p in enumerate(x) if len(p) == size] for x in (left, right))
+            a, b = (np.frombuffer(b"".join(x[i] for i in k), np.float64).reshape(len(k), -1) for x, k in ((left, at), (right, to)))
+            same = a[:, 0].view(np.int64)[:, None] == b[:, 0].view(np.int64)[None, :]
+            linked[np.ix_(at, to)] = same & (a[:, 1:] @ b[:, 1:].T >= threshold)
+        return linked
 
     return verify
 
 
-def similar(vectors: DataFrame, threshold: float = 0.93, width: int = 16, rotations: int = 8) -> DataFrame:
-    """vec_id, n_links, component_id, kept. vec_id names a vector; rows without one come back without links."""
-    learned = fit(vectors, rotations=rotations)
-    ids = vectors.select(F.col("vec_id").cast("long"))
-    if not learned:
-        return ids.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
-    size = len(learned[0][0])
-    tables = sum(p.shape[1] // width for _, p in learned)
+def similar(vectors: DataFrame, threshold: float = 0.93) -> DataFrame:
+    """vec_id, n_links, component_id, kept of every row. A row that can't link is its own component and is kept."""
+    coders = fit(vectors, threshold)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x, good = usable(_vectors(batch.column(2)), size)
-            keep = np.flatnonzero(good)
-            label = batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64)[keep]
-            keys = substrings(x[keep], learned, width) | (label[:, None] << width)
-            lists = pa.ListArray.from_arrays(np.arange(0, keys.size + 1, tables, dtype=np.int32), pa.array(keys.ravel()))
-            data = pa.array([x[i].tobytes() for i in keep], pa.binary())
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep)), pa.array(label), lists, data], ["vec_id", "label", "keys", "payload"])
-
-    usable_rows = vectors.where("vec_id is not null and label is not null and embedding is not null")
-    coded = cut(usable_rows.select(F.col("vec_id").cast("long"), F.col("label").cast("long"), "embedding").mapInArrow(run, "vec_id long, label long, keys array<long>, payload binary"))
+            n = batch.num_rows
+            keys, data = np.zeros((n, TABLES), np.int64), [None] * n
+            able = batch.column(0).is_valid().to_numpy(zero_copy_only=False) & batch.column(1).is_valid().to_numpy(zero_copy_only=False)
+            label = batch.column(1).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            for rows, x in by_length(batch.column(2)):
+                x, rows = x[able[rows]], rows[able[rows]]
+                size = x.shape[1]
+                coder = coders.get(size) or Coder(np.zeros(size), np.random.default_rng(size).normal(size=(size, TABLES * 8)), 8)
+                keys[rows] = coder.keys(x, label[rows])
+                for i, held in zip(rows.tolist(), np.concatenate((label[rows].view(np.float64)[:, None], x), axis=1)):
+                    data[i] = held.tobytes()
+            lists = pa.ListArray.from_arrays(np.arange(0, keys.size + 1, TABLES, dtype=np.int32), pa.array(keys.ravel()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), lists, pa.array(data, pa.binary())], ["vec_id", "keys", "payload"])
+
+    given = vectors.select(F.col("vec_id").cast("long"), F.col("label").cast("long"), F.col("embedding").cast("array<double>"))
+    coded = cut(given.mapInArrow(run, "vec_id long, keys array<long>, payload binary"))
     # equal vectors of a label count as copies of the one with the smallest id
     items = cut(
-        coded.groupBy("label", "payload")
+        coded.where("payload is not null")
+        .groupBy("payload")
         .agg(F.min("vec_id").alias("item"), F.count("*").alias("copies"), F.first("keys").alias("keys"))
-        .withColumn("size", F.lit(8 * size).cast("long"))
+        .withColumn("size", F.octet_length("payload").cast("long"))
     )
-    met = lk.members(items, cut(lk.buckets_with_company(items, BLOCK_ROWS, BLOCK_BYTES)))
-    found = cut(lk.compare(met.join(items.select("item", "copies", "keys", "payload"), "item"), tables, cosine_links(size, threshold)))
+    parts = items.groupBy("item").agg(F.count("*").alias("n")).where("n > 1").limit(1).count()
+    if parts:  # rows that repeat a vec_id with other vectors: items need names of their own
+        items = cut(items.withColumn("item", F.struct("item", F.monotonically_increasing_id().alias("row"))).transform(_renamed))
+    else:
+        items = items.withColumn("name", F.col("item"))
+    met = cut(lk.members(items, cut(lk.buckets_with_company(items, BLOCK_ROWS, BLOCK_BYTES))))
+    found = cut(lk.compare(met.join(items.select("item", "copies", "keys", "payload"), "item"), TABLES, cosine_links(threshold)))
+    discard(met)
     links = found.groupBy("item").agg(F.sum("links").alias("links"))
-    joined = items.select("label", "payload", "item", "copies").join(links, "item", "left").join(lk.components(found.select("item", "root")), "item", "left")
-    named = joined.select("label", "payload", F.coalesce("component", "item").alias("component_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    by_id = coded.select("vec_id", "label", "payload").join(named, ["label", "payload"]).select("vec_id", "component_id", "n_links")
-    out = ids.join(by_id.dropDuplicates(["vec_id"]), "vec_id", "left").select(
+    joined = items.select("payload", "item", "name", "copies").join(links, "item", "left").join(lk.components(found.select("item", "root")), "item", "left")
+    # components are called by the smallest vec_id in them
+    group = F.coalesce("component", "item")
+    smallest = joined.groupBy(group.alias("group")).agg(F.min("name").alias("component_id"))
+    named = joined.withColumn("group", group).join(smallest, "group").select("payload", "component_id", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    out = coded.select("vec_id", "payload").join(named, "payload", "left").select(
         "vec_id",
         F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"),
         F.coalesce("component_id", "vec_id").alias("component_id"),
     )
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
+
+
+def _renamed(items: DataFrame) -> DataFrame:
+    """item: a number of its own for each item; name: the vec_id that it had."""
+    return items.select("payload", F.col("item.row").alias("item"), F.col("item.item").alias("name"), "copies", "keys", "size")

@@ -74,35 +74,71 @@ def test_bands_reach_the_recall():
         ngram_join.choose_bands(0.1, 0.9999999, 2)
 
 
+def unit(v):
+    if v is None or None in v or not len(v) or not np.isfinite(v).all() or not np.any(v):
+        return None
+    v = np.array(v, np.float64) / np.abs(v).max()
+    return v / np.linalg.norm(v)
+
+
 def brute_vectors(rows):
-    ok = {i: np.array(v, np.float64) for i, v, label in rows if v is not None and None not in v and np.isfinite(v).all() and np.any(v) and label is not None}
-    label = {i: lab for i, _, lab in rows}
-    ids = sorted(i for i, _, _ in rows)
-    linked = []
-    for k, a in enumerate(ids):
-        for b in ids[k + 1 :]:
-            if a in ok and b in ok and label[a] == label[b] and ok[a] @ ok[b] / np.linalg.norm(ok[a]) / np.linalg.norm(ok[b]) >= 0.93:
-                linked.append((a, b))
-    links = {i: 0 for i in ids}
+    """(vec_id, n_links, component_id, kept) of each row, sorted; rows are vectors of their own."""
+    x = [unit(v) if label is not None and i is not None else None for i, v, label in rows]
+    linked = [
+        (a, b)
+        for a in range(len(rows))
+        for b in range(a + 1, len(rows))
+        if x[a] is not None and x[b] is not None and rows[a][2] == rows[b][2] and len(x[a]) == len(x[b]) and x[a] @ x[b] >= 0.93
+    ]
+    links = [0] * len(rows)
     for a, b in linked:
         links[a] += 1
         links[b] += 1
-    root = reach(ids, linked)
-    return {(i, links[i], root[i], root[i] == i) for i in ids}
+    root = reach(range(len(rows)), linked)
+    least = {}
+    for k, (i, _, _) in enumerate(rows):
+        least[root[k]] = i if root[k] not in least or least[root[k]] is None else min(least[root[k]], i)
+    return sorted(((i, links[k], least[root[k]], i is None or least[root[k]] == i) for k, (i, _, _) in enumerate(rows)), key=str)
 
 
 def test_vectors_match_brute_force(spark):
-    given = spark.read.parquet("/root/testdata/sf0.001/embeddings.parquet").select("vec_id", "embedding", "label")
+    given = spark.read.parquet("/root/testdata/sf0.001/embeddings.parquet").selectExpr("vec_id", "cast(embedding as array<double>) as embedding", "cast(label as long) as label")
     rng = np.random.default_rng(1)
     base = rng.normal(size=64)
     near = [(5_000 + i, [float(np.float32(x)) for x in base + rng.normal(size=64) * 0.1], 3) for i in range(50)]
     one = [1.0] + [0.0] * 63
     edge = [(9_000, None, 1), (9_001, [0.0] * 64, 1), (9_002, [None] + [1.0] * 63, 1), (9_003, [float("nan")] * 64, 1), (9_004, one, None), (9_005, one, 4), (9_006, one, 4), (9_007, one, 5), (9_008, [2.0] + [0.0] * 63, 4)]
-    both = given.union(spark.createDataFrame(near + edge, given.schema))
-    got = {tuple(r) for r in embed_dedup.similar(both).select("vec_id", "n_links", "component_id", "kept").collect()}
-    assert got == brute_vectors([tuple(r) for r in both.collect()])
+    edge += [(9_010, [1e-200] * 64, 6), (9_011, [1e200] * 64, 6), (9_012, [3.0] * 64, 6 + (1 << 48)), (9_013, [1.0] * 32, 6), (9_014, [2.0] * 32, 6), (9_015, [], 6), (9_016, [float("inf")] + [1.0] * 63, 6)]
+    edge += [(9_020, one, 7), (9_020, [0.0, 1.0] + [0.0] * 62, 7), (9_021, [0.0, 2.0] + [0.0] * 62, 7), (9_005, one, 4), (None, one, 4)]
+    both = given.union(spark.createDataFrame(near + edge, given.schema)).withColumn("item", F.lit("clash"))
+    got = sorted((tuple(r) for r in embed_dedup.similar(both).select("vec_id", "n_links", "component_id", "kept").collect()), key=str)
+    assert got == brute_vectors([tuple(r)[:3] for r in both.select("vec_id", "embedding", "label").collect()])
 
 
-def test_no_usable_vector(spark):
-    none = spark.createDataFrame([(1, None, 1)], "vec_id long, embedding array<float>, label int")
+@pytest.mark.parametrize("mean_cosine", [0, 0.3, 0.5, 0.7, 0.8, 0.9])
+def test_recall_with_a_common_direction(mean_cosine):
+    """Pairs that come from outside the sample, at the threshold and above, in cones of vectors."""
+    rng = np.random.default_rng(5)
+    middle = embed_dedup.units(rng.normal(size=(1, 64)))
+    cone = lambda n: embed_dedup.units(mean_cosine**0.5 * middle + (1 - mean_cosine) ** 0.5 * embed_dedup.units(rng.normal(size=(n, 64))))
+    coder = embed_dedup.learn(cone(1500), 0.93)
+    a = cone(1500)
+    for noise in (0.2, 0.3, 0.385):
+        b = embed_dedup.units(a + noise * embed_dedup.units(rng.normal(size=a.shape)))
+        near = (a * b).sum(axis=1) >= 0.93
+        assert near.sum() > 300 and coder.meet(a[near], b[near]) >= 0.95
+
+
+def test_no_grip_means_that_all_meet():
+    rng = np.random.default_rng(2)
+    coder = embed_dedup.learn(embed_dedup.units(rng.normal(size=(300, 16))), -0.2)
+    assert coder.width == 0 and coder.meet(rng.normal(size=(50, 16)), rng.normal(size=(50, 16))) == 1
+
+
+def test_two_vectors_and_none(spark):
+    schema = "vec_id long, embedding array<double>, label long"
+    two = spark.createDataFrame([(1, [1.0] + [0.0] * 7, 0), (2, [1.0, 0.01] + [0.0] * 6, 0)], schema)
+    assert sorted(tuple(r) for r in embed_dedup.similar(two).collect()) == [(1, 1, 1, True), (2, 1, 1, False)]
+    none = spark.createDataFrame([(1, None, 1)], schema)
     assert [tuple(r) for r in embed_dedup.similar(none).collect()] == [(1, 0, 1, True)]
+    assert embed_dedup.similar(spark.createDataFrame([], schema)).collect() == []
