@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import costs, filters
+from . import costs
 from .params import CostParams, Workspace
 from .tree import height_col
 
@@ -15,6 +15,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 VOLUMES = (0.1, 0.2, 0.4, 0.8, 1.6, 3.2, 6.4, 12.8)
 BUFS = (2, 3, 4, 8, 16, 32, 64, 128, 256, 512)
 PAGE = 4096
+FANOUTS, CAPACITIES = (2, 3, 4, 6, 8, 10), (40, 80, 160, 320)
 
 
 def grid(spark: SparkSession, rows: list[tuple], names: str) -> DataFrame:
@@ -124,8 +125,18 @@ def serial_filter_table(spark: SparkSession, _: str) -> DataFrame:
 
 
 def filter_pass_table(spark: SparkSession, _: str) -> DataFrame:
-    rows = [(w, d / 10, round(filters.table_passes(w, d / 10), 3)) for w in range(1, 6) for d in range(2, 11)]
-    return grid(spark, rows, "stages int, density double, table_passes double")
+    """Whole-table reads and writes by split stages and filter density, both operands thinned in turn."""
+    load, stages = spark.range(2, 11).select((F.col("id") / 10).alias("density")), spark.range(1, 6).select(F.col("id").cast("int").alias("stages"))
+    d = F.col("density")
+    first = F.struct(F.lit(1.0).alias("a"), F.lit(1.0).alias("b"), F.lit(0.0).alias("total"))
+
+    def stage(x: Column, n: Column) -> Column:
+        a = F.when(n == 1, x["a"]).otherwise(x["a"] * (1 - F.exp(-d * x["b"])))
+        b = x["b"] * (1 - F.exp(-d * a))
+        return F.struct(a.alias("a"), b.alias("b"), (x["total"] + x["a"] + a + x["b"] + b).alias("total"))
+
+    passes = F.aggregate(F.sequence(F.lit(1), F.col("stages")), first, stage)["total"]
+    return stages.join(F.broadcast(load)).select("stages", "density", F.round(passes, 3).alias("table_passes"))
 
 
 def quotient_by_stage(spark: SparkSession, _: str) -> DataFrame:
@@ -134,19 +145,35 @@ def quotient_by_stage(spark: SparkSession, _: str) -> DataFrame:
 
 
 def bucket_multiple_table(spark: SparkSession, _: str) -> DataFrame:
-    rows = [(f, *costs.best_bucket_multiple(1, 1, f)) for f in (2, 3, 4, 6, 8, 10)]
-    return grid(spark, [(f, round(x, 4), k) for f, x, k in rows], "fanout int, multiple double, whole int")
+    """Size of a bucket in workspaces with the fewest transports, equal operands: the real optimum and the better whole neighbour."""
+    f = F.col("fanout")
+    x = F.greatest(F.lit(1.0), 4 / F.log(f))
+    share = lambda k: -4 * F.log(k) / F.log(f) + k
+    low, high = F.greatest(F.lit(1), F.floor(x)), F.ceil(x)
+    whole = F.when(share(low) <= share(high), low).otherwise(high)
+    return spark.createDataFrame([(k,) for k in FANOUTS], "fanout int").select("fanout", F.round(x, 4).alias("multiple"), whole.cast("int").alias("whole"))
 
 
 def overflow_poisson_table(spark: SparkSession, _: str) -> DataFrame:
-    rows = [(c, round(0.7 + 0.05 * k, 2), round(filters.overflow_pct_poisson(c, round(0.7 + 0.05 * k, 2)), 3)) for c in (40, 80, 160, 320) for k in range(9)]
-    return grid(spark, rows, "capacity int, fill double, pct double")
+    """Percentage of buckets above capacity if their sizes follow a Poisson law."""
+    cases = spark.createDataFrame([(c,) for c in CAPACITIES], "capacity int").join(F.broadcast(spark.range(9).select(((F.col("id") * 5 + 70) / 100).alias("fill"))))
+    mean = F.col("capacity") * F.col("fill")
+    start = F.struct(F.exp(-mean).alias("term"), F.exp(-mean).alias("sum"))
+    below = F.aggregate(F.sequence(F.lit(1), F.col("capacity")), start, lambda s, k: F.struct((s["term"] * mean / k).alias("term"), (s["sum"] + s["term"] * mean / k).alias("sum")))["sum"]
+    return cases.select("capacity", "fill", F.round(F.greatest(F.lit(0.0), 100 * (1 - below)), 3).alias("pct"))
+
+
+def _crossing() -> list[tuple]:
+    ws = PAGE * 16.0
+    return [(r, k / 20, k / 20 * ws, r * k / 20 * ws, float(PAGE), 16.0) for r in (1.0, 9.0) for k in range(1, 1281)]
 
 
 def crossover_table(spark: SparkSession, _: str) -> DataFrame:
-    ws = Workspace(PAGE, 16)
-    rows = [(a, b, r, round(costs.crossover(a, b, r, ws), 2)) for a, b in (("nl", "ph"), ("nl", "sm")) for r in (1.0, 9.0)]
-    return grid(spark, rows, "first string, second string, ratio double, workspaces double")
+    """The largest smaller operand, in workspaces, at which a nested loop is not worse."""
+    found = costs.cost_frame(grid(spark, _crossing(), "ratio double, workspaces double, va double, vb double, page double, bufs double"))
+    wide = found.groupBy("ratio", "workspaces").pivot("method", ["nl", "sm", "ph"]).agg(F.max("total_ms"))
+    rows = wide.select("ratio", "workspaces", F.explode(F.array(*[F.struct(F.lit(m).alias("second"), (F.col("nl") <= F.col(m)).alias("ok")) for m in ("ph", "sm")])).alias("c"))
+    return rows.groupBy("ratio", F.col("c.second").alias("second")).agg(F.max(F.when(F.col("c.ok"), F.col("workspaces"))).alias("workspaces")).select(F.lit("nl").alias("first"), "second", "ratio", "workspaces")
 
 
 def choose_method_report(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -194,4 +221,16 @@ def oracle_sql() -> dict[str, str]:
         f"WITH b AS (SELECT *, floor((6.4e6 - 1) / (bufs * {PAGE})) + 1 AS k FROM ({values([(float(x),) for x in BUFS], 'bufs')}))"
         f" SELECT CAST(bufs AS DOUBLE) AS bufs, round({p.t_cmp} * log2(bufs * {PAGE} / {p.row_bytes}) + {p.t_move} + ({tall('bufs', 'k')}) * ({p.t_move} + {p.t_cmp} * log2(bufs)), 4) AS ms_per_row FROM b"
     )
+    out["filter_pass_table"] = """
+WITH RECURSIVE s AS (
+  SELECT 1 AS stages, i / 10 AS density, 1e0 AS a, 1 - exp(-i / 10) AS b, 2e0 + 1 + 1 - exp(-i / 10) AS total FROM range(2, 11) r(i)
+  UNION ALL
+  SELECT stages + 1, density, a * (1 - exp(-density * b)), b * (1 - exp(-density * a * (1 - exp(-density * b)))),
+    total + a + b + a * (1 - exp(-density * b)) + b * (1 - exp(-density * a * (1 - exp(-density * b)))) FROM s WHERE stages < 5)
+SELECT stages, density, round(total, 3) AS table_passes FROM s"""
+    share = lambda k: f"(-4 * ln({k}) / ln(f) + {k})"
+    out["bucket_multiple_table"] = f"SELECT f AS fanout, round(x, 4) AS multiple, CAST(CASE WHEN {share('greatest(1, floor(x))')} <= {share('ceil(x)')} THEN greatest(1, floor(x)) ELSE ceil(x) END AS INTEGER) AS whole FROM (SELECT f, greatest(1, 4 / ln(f)) AS x FROM ({values([(k,) for k in FANOUTS], 'f')}))"
+    out["overflow_poisson_table"] = f"SELECT capacity, fill, round(greatest(0, 100 * (1 - sum(exp(k * ln(capacity * fill) - capacity * fill - lgamma(k + 1))))), 3) AS pct FROM ({values([(c,) for c in CAPACITIES], 'capacity')}) c, (SELECT (i * 5 + 70) / 100 AS fill FROM range(9) r(i)) f, range(0, 321) n(k) WHERE k <= capacity GROUP BY 1, 2"
+    crossing = costs.cost_sql(values(_crossing(), "ratio, workspaces, va, vb, page, bufs"), "ratio, workspaces")
+    out["crossover_table"] = f"SELECT 'nl' AS first, b.method AS second, ratio, max(workspaces) FILTER (a.total_ms <= b.total_ms) AS workspaces FROM ({crossing}) a JOIN ({crossing}) b USING (ratio, workspaces) WHERE a.method = 'nl' AND b.method IN ('ph', 'sm') GROUP BY 2, 3"
     return out

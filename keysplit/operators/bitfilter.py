@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.keys import On, bucket_of, encoded_keys, key_pairs
+from .written import written
 
 WORD = 32
 MAX_BITS = 1 << 26
@@ -126,41 +127,53 @@ def choose_filter_side(a: DataFrame, b: DataFrame, on: On, by: str = "rows") ->
     return "a" if counts[0] <= counts[1] else "b"
 
 
-def filter_exchange(a: DataFrame, b: DataFrame, on: On, rounds: int = 1, bits: int = 1 << 22, family: str = "xx64", seed: int = 0) -> tuple[DataFrame, DataFrame]:
-    """Both operands reduced in turn: a's filter thins b, then b's thins a, each round with fresh hash functions."""
-    for r in range(rounds):
-        s = seed + 2 * r
-        b = apply_filter(b, on, build_filter(a, on, bits, (s,), family, side=0), bits, (s,), family, side=1)
-        a = apply_filter(a, on, build_filter(b, on, bits, (s + 1,), family, side=1), bits, (s + 1,), family, side=0)
-    return a, b
-
+def filter_exchange(
+    a: DataFrame, b: DataFrame, on: On, rounds: int = 1, bits: int = 1 << 22, family: str = "xx64", seed: int = 0, serial: int = 1, sides: str = "ab", first: str = "a"
+) -> tuple[DataFrame, DataFrame]:
+    """Operands reduced in turn, each round with fresh hash functions: the first one's filter thins the other, whose filter then thins the first.
 
-def split_filtered(a: DataFrame, b: DataFrame, on: On, fanout: int, stages: int, bits: int = 1 << 22, family: str = "xx64", seed: int = 0) -> list[tuple[DataFrame, DataFrame]]:
+    sides: operands that may lose rows. Every filter is written before its use, so scans grow with the rounds and no faster.
+    """
+    held = {"a": a, "b": b}
+    order = "ab" if first == "a" else "ba"
+    for r in range(rounds):
+        for step, (maker, thinned) in enumerate((order, order[::-1])):
+            if thinned not in sides:
+                continue
+            seeds = tuple(seed + (2 * r + step) * serial + j for j in range(serial))
+            marks = written(build_filter(held[maker], on, bits, seeds, family, side="ab".index(maker)))
+            held[thinned] = apply_filter(held[thinned], on, marks, bits, seeds, family, side="ab".index(thinned))
+    return held["a"], held["b"]
+
+
+def split_filtered(
+    a: DataFrame, b: DataFrame, on: On, fanout: int, stages: int, bits: int = 1 << 22, family: str = "xx64", seed: int = 0, exchange: bool = False
+) -> list[tuple[DataFrame, DataFrame]]:
     """Operands after each split stage of a filter cascade; at stage p each of fanout**(p-1) subtables has a filter of its own.
 
     The subtable's number is part of the key of a filter word, so the density falls by the fan-out at each stage
-    while the bits per subtable stay. Element p of the result is (a, b) after stage p + 1.
+    while the bits per subtable stay. At every stage a's filter thins b and b's, by another function, thins a. Filters are written before their use. With
+    exchange, both operands then move to the subtables of the next stage, bucket i to partition i; the last move is left to the
+    join of the buckets, of which there are fanout**stages. Element p of the result is (a, b) after stage p + 1.
     """
     if bits * fanout ** (stages - 1) > MAX_BITS:
         raise ValueError(f"the last stage would need more than {MAX_BITS} filter bits")
     pairs = key_pairs(on)
-    out = []
+    held, out = [a, b], []
     for p in range(stages):
         subtables = fanout**p
-        s = seed + 100 + 2 * p
-        total = bits * subtables
-
-        def number(df: DataFrame, side: int, which: int) -> Column:
-            keys = encoded_keys(df, [x[side] for x in pairs])
-            return bucket_of(keys, subtables, seed, family).cast("long") * bits + bucket_of(keys, bits, which, family)
-
-        def tagged(df: DataFrame, side: int, which: int) -> DataFrame:
-            return df.withColumn("__cell", number(df, side, which))
-
-        marks = build_filter(tagged(a, 0, s).where(F.col(pairs[0][0]).isNotNull()), "__cell", total, (0,), "modular")
-        b = apply_filter(tagged(b, 1, s), "__cell", marks, total, (0,), "modular", side=0).drop("__cell")
-        if p + 1 < stages:
-            marks = build_filter(tagged(b, 1, s + 1), "__cell", total, (0,), "modular")
-            a = apply_filter(tagged(a, 0, s + 1), "__cell", marks, total, (0,), "modular", side=0).drop("__cell")
-        out.append((a, b))
+        for maker, thinned, which in ((0, 1, seed + 100 + 2 * p), (1, 0, seed + 101 + 2 * p)):
+            cells = []
+            for side in (maker, thinned):
+                df, names = held[side], [x[side] for x in pairs]
+                keys = encoded_keys(df, names)
+                cell = bucket_of(keys, subtables, seed, family).cast("long") * bits + bucket_of(keys, bits, which, family)
+                cells.append(df.where(reduce(lambda x, y: x & y, [F.col(n).isNotNull() for n in names])).withColumn("__cell", cell))
+            marks = written(build_filter(cells[0], "__cell", bits * subtables, (0,), "modular"))
+            held[thinned] = apply_filter(cells[1], "__cell", marks, bits * subtables, (0,), "modular", side=0).drop("__cell")
+        if exchange and p + 1 < stages:
+            for side in (0, 1):
+                keys = encoded_keys(held[side], [x[side] for x in pairs])
+                held[side] = held[side].repartitionById(subtables * fanout, bucket_of(keys, subtables * fanout, seed, family))
+        out.append((held[0], held[1]))
     return out

@@ -79,26 +79,36 @@ def join(
     bits: int = 1 << 22,
     seeds: Sequence[int] = (0,),
     rounds: int = 1,
+    stages: int = 0,
     family: str = "xx64",
     null_safe: bool = False,
 ) -> DataFrame:
     """Rows of a and b with equal keys. Every method gives the same rows; null keys match nothing unless null_safe.
 
-    a is the operand held in memory and should be the smaller (for anti joins b is held). auto leaves small operands to a nested
-    loop and others to partitioning.
+    A nested loop holds a in memory, in parts; semi, anti and left joins hold b. Partitioned inner joins hold whichever operand is smaller.
+    phf thins both operands before the split, in `rounds` with fresh functions, or with `stages` at each stage of a split of the given fan-out.
+    auto takes the method with the least model time.
     """
     if method not in METHODS:
         raise ValueError(f"method is one of {', '.join(METHODS)}, not {method!r}")
     held = b if how in ("left_anti", "left_semi", "left") else a
     if method == "auto":
-        method = "nl" if how not in ("full", "right") and estimated_bytes(held) <= BROADCAST_BYTES // 8 else "ph"
+        method = _cheapest(held, a if held is b else b) if how not in ("full", "right") else "ph"
     k = (parts or default_parts(a, b)) if method in ("ph", "phf") else 0  # before filters blur the estimates
+    hold_b = how in ("left_anti", "left_semi", "left") or how == "inner" and method in ("ph", "phf") and estimated_bytes(b) < estimated_bytes(a)
     if method in ("phf", "smf"):
         if null_safe:
             raise ValueError("filters drop null keys; a null-safe join takes ph or sm")
         if not _THINS[how]:
             raise ValueError("a full join keeps every row, so no filter is legal")
-        a, b = _thinned(a, b, on, _THINS[how], bits, seeds, rounds, family)
+        if stages:
+            if _THINS[how] != "ab" or method != "phf":
+                raise ValueError("a staged cascade thins both operands, of an inner or semi join by phf")
+            fanout = fanout or 8
+            a, b = bitfilter.split_filtered(a, b, on, fanout, stages, bits, family, exchange=True)[-1]
+            k, fanout = fanout**stages, None
+        else:
+            a, b = bitfilter.filter_exchange(a, b, on, max(rounds, 1), bits, family, min(seeds), len(seeds), _THINS[how], "b" if how == "inner" and hold_b else "a")
         method = "ph" if method == "phf" else "sm"
     pair = _Pair(a, b, on, how, null_safe)
     if method == "nl":
@@ -106,7 +116,7 @@ def join(
     elif method == "sm":
         out = pair.a.hint("merge").join(pair.b.hint("merge"), pair.condition(), how)
     else:
-        out = _partitioned(pair, k, fanout, family)
+        out = _partitioned(pair, k, fanout, family, hold_b)
     out = pair.shown(out)
     return out.select(*needed) if needed is not None else out
 
@@ -117,15 +127,13 @@ def default_parts(a: DataFrame, b: DataFrame, target: int = 256 << 20) -> int:
     return min(MAX_BUCKETS, max(least, pieces(min(estimated_bytes(a), estimated_bytes(b)), target, 0.8)))
 
 
-def _thinned(a, b, on, sides, bits, seeds, rounds, family) -> tuple[DataFrame, DataFrame]:
-    step = len(seeds)
-    for r in range(max(rounds, 1)):
-        first, second = [s + 2 * r * step for s in seeds], [s + (2 * r + 1) * step for s in seeds]
-        if "b" in sides:
-            b = bitfilter.apply_filter(b, on, bitfilter.build_filter(a, on, bits, first, family, side=0), bits, first, family, side=1)
-        if "a" in sides and (rounds > 1 or sides == "a"):
-            a = bitfilter.apply_filter(a, on, bitfilter.build_filter(b, on, bits, second, family, side=1), bits, second, family, side=0)
-    return a, b
+def _cheapest(held: DataFrame, other: DataFrame) -> str:
+    """nl or ph by the cost model, with a workspace of one broadcast."""
+    from ..model.params import Workspace
+    from ..plans.planner import OperandStats, choose_method
+
+    sizes = [OperandStats(float(estimated_bytes(x))) for x in (held, other)]
+    return choose_method(*sizes, Workspace(1 << 20, BROADCAST_BYTES >> 20), held=True).method
 
 
 def _nested_loop(pair: _Pair, passes: int | None) -> DataFrame:
@@ -157,7 +165,7 @@ def _nested_loop(pair: _Pair, passes: int | None) -> DataFrame:
     return reduce(DataFrame.unionByName, [pair.b.join(F.broadcast(c), pair.condition(), "inner") for c in chunks])
 
 
-def _partitioned(pair: _Pair, k: int, fanout: int | None, family: str) -> DataFrame:
+def _partitioned(pair: _Pair, k: int, fanout: int | None, family: str, hold_b: bool) -> DataFrame:
     """Both operands split by the same function; each pair of buckets is joined through a hash table of one."""
     a_names, b_names = [x for x, _ in pair.on], [y for _, y in pair.on]
     if fanout:
@@ -168,17 +176,35 @@ def _partitioned(pair: _Pair, k: int, fanout: int | None, family: str) -> DataFr
     else:
         a = pair.a.withColumn("__ba", bucket_of(encoded_keys(pair.a, a_names), k, 0, family)).repartitionById(k, "__ba")
         b = pair.b.withColumn("__bb", bucket_of(encoded_keys(pair.b, b_names), k, 0, family)).repartitionById(k, "__bb")
-    hold_b = pair.how in ("left_anti", "left_semi", "left")
+    if pair.how in ("left_semi", "left_anti"):
+        return _members(pair, a, b, b_names)
     a, b = (a, b.hint("shuffle_hash")) if hold_b else (a.hint("shuffle_hash"), b)
     return a.join(b, pair.condition([("__ba", "__bb")]), pair.how)
 
 
+def _members(pair: _Pair, a: DataFrame, b: DataFrame, b_names: list[str]) -> DataFrame:
+    """Rows of a with or without a key in b's bucket.
+
+    Catalyst would move a semi or anti join below the split, so the join is with b's distinct keys: inner, or outer with a mark that is missing.
+    """
+    kinds = [pair.b.schema[y].dataType for y in b_names]
+    keys = b.select("__bb", *[encoded(y, kind).alias(f"__key{i}") for i, (y, kind) in enumerate(zip(b_names, kinds))]).dropDuplicates()
+    terms = [F.col("__ba") == F.col("__bb")]
+    for i, x in enumerate(pair.on):
+        left, right = encoded(x[0], pair.a.schema[x[0]].dataType), F.col(f"__key{i}")
+        terms.append(left.eqNullSafe(right) if pair.null_safe else left == right)
+    condition = reduce(lambda p, q: p & q, terms)
+    if pair.how == "left_semi":
+        return a.join(keys.hint("shuffle_hash"), condition, "inner")
+    return a.join(keys.withColumn("__hit", F.lit(1)).hint("shuffle_hash"), condition, "left").where(F.col("__hit").isNull())
+
+
 def nested_loop_join(a: DataFrame, b: DataFrame, on: On, passes: int | None = None) -> DataFrame:
     return join(a, b, on, method="nl", passes=passes)
 
 
 def sort_merge_join(a: DataFrame, b: DataFrame, on: On, filters: int = 0, bits: int = 1 << 22) -> DataFrame:
-    """Result sorted on the key within partitions. With filters, b is thinned before its sort, then a."""
+    """Result sorted on the key within partitions. With filters, b is thinned before its sort, then a by b's filter."""
     return join(a, b, on, method="smf" if filters else "sm", rounds=filters, bits=bits)
 
 

@@ -12,10 +12,11 @@ from warnings import warn
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.keys import bucket_of, encoded_keys, key_hash
+from ..functions.keys import bucket_of, encoded, encoded_keys, key_hash
 from ..model.tree import pieces
 from . import bitfilter
-from .joins import BROADCAST_BYTES, MAX_PASSES, default_parts, estimated_bytes, join
+from .joins import BROADCAST_BYTES, MAX_PASSES, default_parts, join
+from .written import written
 
 
 def _check(method: str, legal: Sequence[str]) -> str:
@@ -66,12 +67,31 @@ def project(df: DataFrame, cols: Sequence[str], method: str = "auto", parts: int
     if method == "sm":
         order = Window.partitionBy(*encoded_keys(rows, cols)).orderBy(F.lit(0))
         return rows.withColumn("__at", F.row_number().over(order)).where("__at = 1").drop("__at")
-    k = parts or default_parts(df, df)
-    # equal rows of one task meet before the exchange
-    once = rows.dropDuplicates() if parts is None else rows
-    if parts is None:
-        return once
-    return once.withColumn("__b", bucket_of([row_key(rows, cols)], k)).repartitionById(k, "__b").dropDuplicates(["__b", *cols]).drop("__b")
+    if parts is None:  # Spark's own split by a hash, after equal rows of a task have met
+        return rows.dropDuplicates()
+    return _bucketed(rows, parts).drop("__bucket")
+
+
+def _bucketed(rows: DataFrame, k: int) -> DataFrame:
+    """Distinct rows with their __bucket, which is their partition."""
+    cols = rows.columns
+    return rows.withColumn("__bucket", bucket_of([row_key(rows, cols)], k)).repartitionById(k, "__bucket").dropDuplicates(["__bucket", *cols])
+
+
+def _merged(a: DataFrame, b: DataFrame) -> DataFrame:
+    """One row (columns, __in) for each distinct row of both operands, sorted together; __in: 1 in a, 2 in b, 3 in both."""
+    both = a.withColumn("__in", F.lit(1)).unionByName(b.withColumn("__in", F.lit(2)))
+    order = Window.partitionBy(*encoded_keys(both, a.columns)).orderBy("__in")
+    ends = both.select(*a.columns, F.first("__in").over(order).alias("__low"), F.last("__in").over(order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("__high"), F.row_number().over(order).alias("__at"))
+    return ends.where("__at = 1").select(*a.columns, F.col("__low").bitwiseOR(F.col("__high")).alias("__in"))
+
+
+def _bucket_pairs(a: DataFrame, b: DataFrame, k: int, how: str) -> DataFrame:
+    """Distinct rows of both operands by bucket, joined null-safe; __hit marks rows of a that b has."""
+    left = _bucketed(a, k)
+    right = _bucketed(b, k).select(*[F.col(c).alias(f"__of_b_{c}") for c in a.columns], F.col("__bucket").alias("__bucket_of_b"), F.lit(1).alias("__hit"))
+    same = reduce(lambda x, y: x & y, [encoded(c, a.schema[c].dataType).eqNullSafe(encoded(f"__of_b_{c}", a.schema[c].dataType)) for c in a.columns])
+    return left.join(right.hint("shuffle_hash"), (F.col("__bucket") == F.col("__bucket_of_b")) & same, how)
 
 
 # ---- set operations
@@ -82,7 +102,7 @@ def union(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | None =
     method, b = _check(method, ("nl", "sm", "ph", "phf")), _aligned(a, b)
     if method == "phf":
         a2, b2 = _keyed(a), _keyed(b)
-        fa, fb = bitfilter.build_filter(a2, "__h", bits), bitfilter.build_filter(b2, "__h", bits)
+        fa, fb = written(bitfilter.build_filter(a2, "__h", bits)), written(bitfilter.build_filter(b2, "__h", bits))
         only_a = bitfilter.apply_filter(a2, "__h", fb, bits, keep="fail").select(*a.columns)
         only_b = bitfilter.apply_filter(b2, "__h", fa, bits, keep="fail").select(*a.columns)
         both = bitfilter.apply_filter(a2, "__h", fb, bits).unionByName(bitfilter.apply_filter(b2, "__h", fa, bits)).select(*a.columns)
@@ -97,28 +117,35 @@ def intersect(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | Non
     """Rows of both, once each."""
     method, b = _check(method, ("nl", "sm", "ph", "phf")), _aligned(a, b)
     cols = list(a.columns)
+    if method == "sm":
+        return _merged(a, b).where("__in = 3").select(*cols)
+    if method == "nl":
+        return join(project(a, cols, "ph"), b, cols, "left_semi", "nl", null_safe=True)
+    parts = parts or default_parts(a, b)
     if method == "phf":
-        parts = parts or default_parts(a, b)
         a2, b2 = bitfilter.filter_exchange(_keyed(a), _keyed(b), "__h", rounds, bits)
-        a, b, method = a2.select(*cols), b2.select(*cols), "ph"
-    # duplicates go before the exchange
-    return join(project(a, cols, "ph"), project(b, cols, "ph") if method != "nl" else b, cols, "left_semi", method, parts=parts, null_safe=True)
+        a, b = a2.select(*cols), b2.select(*cols)
+    return _bucket_pairs(a, b, parts, "inner").select(*cols)
 
 
 def difference(a: DataFrame, b: DataFrame, method: str = "auto", parts: int | None = None, bits: int = 1 << 22, passes: int | None = None) -> DataFrame:
     """Rows of a that b lacks, once each. b is the side held in memory, so it sets the passes or buckets."""
     method, b = _check(method, ("nl", "sm", "ph", "phf")), _aligned(a, b)
     cols = list(a.columns)
-    if method == "phf":
-        parts = parts or default_parts(a, b)
-        a2, b2 = _keyed(a), _keyed(b)
-        fb = bitfilter.build_filter(b2, "__h", bits)
-        sure = bitfilter.apply_filter(a2, "__h", fb, bits, keep="fail").select(*cols)
-        open_ = bitfilter.apply_filter(a2, "__h", fb, bits)
-        thin = bitfilter.apply_filter(b2, "__h", bitfilter.build_filter(open_, "__h", bits, (1,)), bits, (1,)).select(*cols)
-        rest = join(project(open_.select(*cols), cols, "ph"), thin, cols, "left_anti", "ph", parts=parts, null_safe=True)
-        return project(sure, cols, "ph").unionByName(rest)
-    return join(project(a, cols, "ph"), b, cols, "left_anti", method, parts=parts, passes=passes, null_safe=True)
+    if method == "sm":
+        return _merged(a, b).where("__in = 1").select(*cols)
+    if method == "nl":
+        return join(project(a, cols, "ph"), b, cols, "left_anti", "nl", passes=passes, null_safe=True)
+    parts = parts or default_parts(a, b)
+    left = lambda x, y: _bucket_pairs(x, y, parts, "left").where("__hit is null").select(*cols)
+    if method == "ph":
+        return left(a, b)
+    a2, b2 = _keyed(a), _keyed(b)
+    fb = written(bitfilter.build_filter(b2, "__h", bits))
+    sure = bitfilter.apply_filter(a2, "__h", fb, bits, keep="fail").select(*cols)
+    open_ = bitfilter.apply_filter(a2, "__h", fb, bits)
+    thin = bitfilter.apply_filter(b2, "__h", written(bitfilter.build_filter(open_, "__h", bits, (1,))), bits, (1,)).select(*cols)
+    return project(sure, cols, "ph", parts).unionByName(left(open_.select(*cols), thin))
 
 
 def union_all(a: DataFrame, b: DataFrame) -> DataFrame:
@@ -143,54 +170,64 @@ def _keyed(df: DataFrame) -> DataFrame:
 def divide(dividend: DataFrame, divisor: DataFrame, method: str = "auto", by: str = "quotient", parts: int | None = None, bits: int = 1 << 22) -> DataFrame:
     """Quotient rows that the dividend pairs with every row of the divisor; an empty divisor gives all of them.
 
-    The divisor's columns are the dividend's other ones. nl broadcasts the divisor, sm sorts, ph splits by the quotient (or with
-    by='divisor' by the divisor, adding up the counts of buckets), phf thins the dividend first. brute is the double negation, for small tests.
+    The divisor's columns are the dividend's other ones; its distinct rows are counted first. nl broadcasts it, sm sorts, ph splits by
+    the quotient and broadcasts a divisor that is small enough (by='divisor' splits by the divisor and adds up the counts of buckets), phf thins the
+    dividend before.
     """
-    method = _check(method, ("nl", "sm", "ph", "phf", "brute"))
+    method = _check(method, ("nl", "sm", "ph", "phf"))
     d_cols = list(divisor.columns)
     q_cols = [c for c in dividend.columns if c not in d_cols]
     if not q_cols or any(c not in dividend.columns for c in d_cols):
         raise ValueError("the dividend has the divisor's columns and at least one more")
     if by not in ("quotient", "divisor"):
         raise ValueError(f"by is quotient or divisor, not {by!r}")
-    wanted = project(divisor, d_cols, "ph")
-    if method == "brute":
-        q = dividend.select(*q_cols).distinct()
-        missing = q.crossJoin(wanted).select(*dividend.columns).exceptAll(dividend.distinct())
-        return join(q, missing.select(*q_cols), q_cols, "left_anti", "sm", null_safe=True)
-    size = wanted.agg(F.count("*").alias("__size"))
-    rows = dividend.select(*q_cols, *d_cols)
+    wanted, rows = project(divisor, d_cols, "ph"), dividend.select(*q_cols, *d_cols)
+    k = parts or default_parts(dividend, dividend)
+    size = wanted.count()
+    if not size:
+        return project(rows, q_cols, "sm" if method == "sm" else "ph", None if method == "nl" else k)
     if method == "phf":
-        rows2 = rows.withColumn("__h", row_key(rows, d_cols))
-        marks = bitfilter.build_filter(_keyed(wanted), "__h", bits)
-        rows = bitfilter.apply_filter(rows2, "__h", marks, bits).select(*q_cols, *d_cols)
-    if method == "nl" and pieces(estimated_bytes(wanted), BROADCAST_BYTES) > 1:
+        marks = written(bitfilter.build_filter(_keyed(wanted), "__h", bits))
+        rows = bitfilter.apply_filter(rows.withColumn("__h", row_key(rows, d_cols)), "__h", marks, bits).select(*q_cols, *d_cols)
+    width = sum(20 if f.dataType.typeName() in ("string", "binary", "array", "map", "struct") else 8 for f in wanted.schema.fields)
+    fits = pieces(size * width, BROADCAST_BYTES) == 1
+    if method == "nl" and not fits:
         raise ValueError("the divisor is too large for a nested loop")
-    held = join(rows, wanted, d_cols, "left_semi", "nl" if method == "nl" else "sm" if method == "sm" or by == "quotient" and method == "phf" else "ph", null_safe=True, parts=parts)
-    pairs = held.dropDuplicates()  # once for each pair, so plain counts do
-    counts = pairs.groupBy(*q_cols).agg(F.count("*").alias("__n"))
-    if by == "divisor":
-        k = parts or 8
-        bucket = bucket_of([row_key(pairs, d_cols)], k)
-        counts = pairs.groupBy(bucket.alias("__b"), *q_cols).agg(F.count("*").alias("__part")).groupBy(*q_cols).agg(F.sum("__part").alias("__n"))
-    full = counts.join(F.broadcast(size), F.col("__n") == F.col("__size")).select(*q_cols)
-    every = dividend.select(*q_cols).join(F.broadcast(size.where("__size = 0"))).select(*q_cols).distinct()
-    return full.unionByName(every)
+    if method == "sm":
+        held = project(join(rows, wanted, d_cols, "left_semi", "sm", null_safe=True), rows.columns, "sm")
+        counts = aggregate(held, q_cols, {"__n": F.count("*")}, "sm")
+    elif by == "divisor":  # a bucket's quotient rows count what they have of the bucket's divisor rows
+        held = join(rows, wanted, d_cols, "left_semi", "ph", null_safe=True, parts=parts or 8)
+        bucket = bucket_of([row_key(held, d_cols)], parts or 8)
+        counts = held.dropDuplicates().groupBy(bucket.alias("__part"), *q_cols).agg(F.count("*").alias("__m")).groupBy(*q_cols).agg(F.sum("__m").alias("__n"))
+    else:
+        held = join(rows, wanted, d_cols, "left_semi", "nl" if fits else "ph", passes=1 if fits else None, null_safe=True)
+        if method == "nl":
+            counts = held.dropDuplicates().groupBy(*q_cols).agg(F.count("*").alias("__n"))
+        else:  # all rows of a quotient row share a bucket, where each pair counts once
+            dealt = held.withColumn("__b", bucket_of([row_key(held, q_cols)], k)).repartitionById(k, "__b")
+            counts = dealt.dropDuplicates(["__b", *q_cols, *d_cols]).groupBy("__b", *q_cols).agg(F.count("*").alias("__n"))
+    return counts.where(F.col("__n") == size).select(*q_cols)
 
 
 # ---- grouping
 
 
-def aggregate(df: DataFrame, by: Sequence[str], aggs: Mapping[str, Column], method: str = "auto", parts: int | None = None) -> DataFrame:
-    """One row for each group. nl: a single hash table; sm: sorted by group first; ph: split by group, each bucket by itself."""
+def aggregate(df: DataFrame, by: Sequence[str], aggs: Mapping[str, Column], method: str = "auto", parts: int | None = None, passes: int = 1) -> DataFrame:
+    """One row for each group. nl: passes over the input, each for a share of the groups; sm: rows sorted by group and folded in order; ph: split by group,
+    each bucket by itself."""
     method = _check(method, ("nl", "sm", "ph"))
     if not by or not aggs:
         raise ValueError("a grouping needs columns and aggregates")
     columns = [expr.alias(name) for name, expr in aggs.items()]
     if method == "nl":
-        return df.repartition(1).groupBy(*by).agg(*columns)
-    if method == "sm":
-        return df.repartition(*by).sortWithinPartitions(*by).groupBy(*by).agg(*columns)
+        if passes > MAX_PASSES:
+            raise ValueError(f"{passes} passes are more than {MAX_PASSES}")
+        chunk = F.pmod(key_hash([row_key(df, by)], 5), F.lit(passes))
+        return reduce(DataFrame.unionByName, [df.where(chunk == p).groupBy(*by).agg(*columns) for p in range(passes)])
+    if method == "sm":  # an aggregate that is text can't be kept in a hash table, so Spark folds sorted rows
+        folded = df.repartition(*by).sortWithinPartitions(*by).groupBy(*by).agg(*columns, F.max(F.lit("sorted")).alias("__how"))
+        return folded.where("__how is not null").drop("__how")
     if parts is None:  # Spark's own split: partial groups before the exchange
         return df.groupBy(*by).agg(*columns)
     dealt = df.withColumn("__b", bucket_of([row_key(df, by)], parts)).repartitionById(parts, "__b")
@@ -204,8 +241,9 @@ def estimate_groups(df: DataFrame, by: Sequence[str], how: str = "hll", fraction
     key = row_key(df, by)
     if how == "hll":
         estimate = F.hll_sketch_estimate(F.hll_sketch_agg(key))
-    elif how == "sample":  # distinct keys whose hash falls in the sample stand for all
-        inside = F.pmod(F.xxhash64(key, F.lit(7)), F.lit(10_000)) < int(fraction * 10_000)
+    elif how == "sample":  # distinct keys whose hash falls in the sample stand for all; md5, so that SQL can replay it
+        text = F.concat_ws("|", *[F.coalesce(F.col(c).cast("string"), F.lit("null")) for c in by])
+        inside = F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long") % 10_000 < int(fraction * 10_000)
         estimate = (F.count_distinct(F.when(inside, key)) / fraction).cast("long")
     else:
         estimate = F.count("*")

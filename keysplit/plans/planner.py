@@ -53,9 +53,12 @@ def collect_stats(df: DataFrame, on: On | None = None, by: str = "size", side: i
     return OperandStats(size, float(row[0]), float(row[1]))
 
 
-def choose_method(a: OperandStats, b: OperandStats, ws: Workspace, need_order: bool = False, op: str = "join", p: CostParams = costs.DEFAULT, filters: bool = False) -> Plan:
-    """The method with the least model time; sorting is considered if its order is needed or both operands have it."""
-    small, large = (a, b) if a.bytes <= b.bytes else (b, a)
+def choose_method(a: OperandStats, b: OperandStats, ws: Workspace, need_order: bool = False, op: str = "join", p: CostParams = costs.DEFAULT, filters: bool = False, held: bool = False) -> Plan:
+    """The method with the least model time; sorting is considered if its order is needed or both operands have it.
+
+    held: a must be the operand in memory; otherwise the smaller one is.
+    """
+    small, large = (a, b) if held or a.bytes <= b.bytes else (b, a)
     names = ["nl", "ph"] + ["phf"] * filters
     if need_order or a.sorted and b.sorted:
         names = ["sm"]

@@ -39,17 +39,19 @@ def test_queries_agree_with_sql(spark, con, name):
     assert oracle.compare(spark, con, D, workloads.queries()[name], workloads.oracle_sql()[name]) is None
 
 
-WHOLE = [f"join_two_keys_all__{m}" for m in workloads.ALL] + [f"setop_null_rows_by_date_{op}__{m}" for op in ("union", "intersect", "difference") for m in workloads.ALL]
+WHOLE = [f"join_two_keys__{m}" for m in workloads.ALL] + [f"setop_null_rows_{op}__{m}" for op in ("union", "intersect", "difference") for m in workloads.ALL]
+FILTERED = ["filter_serial", "filter_two_way", "filter_cascade", "overflow_simulated", *[f"join_orders_lineitem__{m}" for m in (*workloads.VARIANTS, "auto")], *[f"overflow_repair_{m}" for m in ("resplit", "multipass", "sort")]]
+STREAMS = ["stream_sliding", "stream_sessions", "stream_stream_join", "stream_per_batch"]
 
 
-@pytest.mark.parametrize("name", WHOLE)
+@pytest.mark.parametrize("name", WHOLE + FILTERED + STREAMS)
 def test_queries_over_all_rows_agree_with_sql(spark, con, name):
     assert oracle.compare(spark, con, D, workloads.queries()[name], workloads.oracle_sql()[name]) is None
 
 
 def test_no_row_is_left_out_by_its_number(spark, con):
     pairs = con.execute("SELECT count(*) FROM lineitem a JOIN lineitem b USING (l_partkey, l_suppkey) WHERE a.l_orderkey <> b.l_orderkey").fetchone()[0]
-    assert workloads.join_two_keys_all("ph", spark, D).agg(F.sum("pairs")).first()[0] == pairs
+    assert workloads.join_two_keys("ph", spark, D).agg(F.sum("pairs")).first()[0] == pairs
     early = con.execute("SELECT count(*) FROM orders WHERE o_orderdate < TIMESTAMP '1995-07-01'").fetchone()[0]
     lines, hit = con.execute("SELECT count(*), count(*) FILTER (l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_orderdate < TIMESTAMP '1995-07-01')) FROM lineitem WHERE l_shipdate >= TIMESTAMP '1995-04-01'").fetchone()
     assert workloads.shipped_keys(spark, D).count() == lines and {r.k % 3 for r in workloads.shipped_keys(spark, D).collect()} == {0, 1, 2}
@@ -139,15 +141,66 @@ def test_plans(spark):
         nl = plan(join(a, b, "k", method="nl", passes=2))
         assert nl.count("BroadcastHashJoin") == 2 and "hashpartitioning" not in nl
         phf = plan(join(a, b, "k", method="phf", parts=8))
-        assert "ShuffledHashJoin" in phf and "bit_or" in phf and phf.index("ShuffledHashJoin") < phf.index("BroadcastHashJoin")
+        assert phf.count("ShuffledHashJoin") == 1 and phf.index("ShuffledHashJoin") < phf.index("BroadcastHashJoin") and "BuildLeft" in phf
+        assert "BuildRight" in plan(join(b, a, "k", method="ph", parts=8))  # the smaller operand is held
         li = tables.read_table(spark, D, "lineitem")
         assert "ReadSchema: struct<l_orderkey:bigint>" in plan(bf.build_filter(li, "l_orderkey"))
     finally:
         spark.conf.unset("spark.sql.adaptive.enabled")
 
 
+def exchanges(text):
+    return text.count("Exchange ") - text.count("BroadcastExchange ") - text.count("ReusedExchange ")
+
+
+def test_the_split_stays_under_every_operator(spark):
+    """Operands are split once, by bucket, right below the hash join; nothing else moves."""
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        a, b = tables.read_table(spark, D, "customer").select(F.col("c_custkey").alias("k")), tables.read_table(spark, D, "orders").select(F.col("o_custkey").alias("k"))
+        for m in ("ph", "phf"):
+            for found in (
+                join(a, b, "k", "left_semi", m, parts=8), join(a, b, "k", "left_anti", m, parts=8), join(a, b, "k", "inner", m, parts=8), setops.intersect(a, b, m, parts=8),
+            ):
+                text = plan(found)
+                assert text.count("ShuffledHashJoin") == 1 and text.count("REPARTITION_BY_") == 2 == exchanges(text), text
+        text = plan(setops.difference(b, a, "ph", parts=8))
+        assert text.count("ShuffledHashJoin") == 1 and text.count("REPARTITION_BY_") == 2 == exchanges(text), text
+        pairs = tables.read_table(spark, D, "orders").select("o_custkey", "o_orderpriority")
+        for m in ("ph", "phf"):
+            text = plan(setops.divide(pairs, pairs.select("o_orderpriority"), m, parts=8))
+            assert "SortMergeJoin" not in text and "NestedLoop" not in text and text.count("REPARTITION_BY_") == 1, text
+        for found in (setops.intersect(a, b, "sm"), setops.difference(a, b, "sm")):
+            assert "Sort [" in plan(found) and "HashAggregate" not in plan(found) and "HashJoin" not in plan(found)
+        folded = plan(setops.aggregate(b, ["k"], {"n": F.count("*")}, "sm"))
+        assert "SortAggregate" in folded and "HashAggregate" not in folded
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+
+
+def test_scans_grow_with_the_rounds_and_no_faster(spark):
+    a, b = tables.read_table(spark, D, "orders").select(F.col("o_orderkey").alias("k")), tables.read_table(spark, D, "lineitem").select(F.col("l_orderkey").alias("k"))
+    for rounds in (1, 2, 4):
+        text = plan(join(a, b, "k", method="phf", parts=8, rounds=rounds, bits=1 << 12))
+        assert text.count("orders.parquet") + text.count("lineitem.parquet") <= 4, text
+    left, right = bf.split_filtered(a, b, "k", 4, 3, 1024, exchange=True)[-1]
+    assert plan(right).count("lineitem.parquet") <= 2 and plan(right).count("orders.parquet") == 0
+    with pytest.raises(ValueError):
+        join(a, b, "k", "left", method="phf", stages=2)
+
+
+def test_double_negation_agrees_with_division(spark):
+    pairs = tables.read_table(spark, D, "events").select("user_id", "event_type")
+    kinds = pairs.select("event_type").distinct()
+    users = pairs.select("user_id").distinct()
+    missing = users.crossJoin(kinds).exceptAll(pairs.distinct())
+    want = bag(users.join(missing.select("user_id"), "user_id", "left_anti"))
+    for m in workloads.ALL:
+        assert bag(setops.divide(pairs, kinds, m)) == want
+
+
 def test_overflow_and_planner(spark):
-    got = {r.fill: r.pct for r in overflow.overflow_simulated(spark, 40, [0.7, 0.9, 1.0, 1.1], 300).collect()}
+    got = {r.fill: r.pct for r in overflow.overflow_simulated(spark, [40], [0.7, 0.9, 1.0, 1.1], 300).collect()}
     for fill, pct in got.items():
         assert pct == pytest.approx(filters.overflow_pct_poisson(40, fill), abs=9)
     ws = Workspace(4096, 16)
