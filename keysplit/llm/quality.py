@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import text as tx
+from .shared import release_memory
 
 WIDTH, STRIDE, BLOCK, FILTERS = 6, 2, 256, 12
 
@@ -142,7 +143,9 @@ def _gradients(texts: list[str], y: np.ndarray, model: QualityModel) -> dict[str
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = 4000, max_bytes: int = 24_000_000) -> QualityModel:
     """Trains on at most `rows` labelled texts and `max_bytes` bytes with crc32(doc_id) mod 4 other than 2."""
-    return train(tx.labelled_sample(docs, labels, "quality", 4, 2, rows, max_bytes))
+    model = train(tx.labelled_sample(docs, labels, "quality", 4, 2, rows, max_bytes))
+    release_memory()
+    return model
 
 
 def score(docs: DataFrame, model: QualityModel, key: str = "doc_id", threshold: float = 0.7) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
@@ -42,6 +43,13 @@ def discard(*tables: DataFrame | None) -> None:
             where.getFileSystem(session.sessionState().newHadoopConf()).delete(where, True)
 
 
+def release_memory() -> None:
+    """Gives memory that training has freed back to the system, where the C library can."""
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def bounded_batches(spark: SparkSession, rows: int = 1000) -> None:
     """At most so many rows in an Arrow batch, so that batches of long texts fit beside an executor's heap."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", rows)

@@ -72,13 +72,15 @@ def labelled_sample(
 ) -> list[tuple[str, int]]:
     """At most `rows` labelled texts and `max_bytes` bytes outside the held-out fold, in the order of a key hash.
 
-    The bound makes it safe to bring the sample to the driver; a text over a 64th of it is not trained on. Rows with a null key, label or text are left out.
+    The bound makes it safe to bring the sample to the driver; a text over a 64th of it is not trained on. Rows with a null key, label or text are left out;
+    a key with several labels has the largest, and each of its texts is a row of the sample.
     """
     key = F.col("doc_id")
     picked = (
         labels.select("doc_id", F.col(label).cast("int").alias("y"))
         .where(key.isNotNull() & F.col("y").isNotNull() & (remainder(key, folds) != held_out))
-        .dropDuplicates(["doc_id"])
+        .groupBy("doc_id")
+        .agg(F.max("y").alias("y"))
         .withColumn("place", F.xxhash64("doc_id"))
         .orderBy("place", "doc_id")
         .limit(rows)

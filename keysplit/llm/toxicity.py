@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import text as tx
+from .shared import release_memory
 
 SLOT_BITS = 20  # a first sieve of positions; keys decide
 COUNT_BITS = 24  # upper bounds of counts in training
@@ -96,13 +97,14 @@ def _counts(sample: list[tuple[str, int]], y: np.ndarray, n1: float, n0: float,
     slots whose count of a label is as high as that of the rarest possible feature.
     """
     shift = np.uint64(64 - COUNT_BITS)
-    slots = np.zeros((2, 1 << COUNT_BITS), np.uint16)
+    most = np.iinfo(np.uint8).max
+    slots = np.zeros((2, 1 << COUNT_BITS), np.uint8)
     for (text, _), label in zip(sample, y.astype(int)):
         for keys in _row_keys([text]):
             slot = tx.distinct(keys >> shift)
-            slots[label, slot] += slots[label, slot] < 65535
+            slots[label, slot] += slots[label, slot] < most
     least = [_least(n0, n1, alpha, least_ratio, least_strength), _least(n1, n0, alpha, least_ratio, least_strength)]
-    able = (slots[0] >= min(least[0], 65535)) | (slots[1] >= min(least[1], 65535))
+    able = (slots[0] >= min(least[0], most)) | (slots[1] >= min(least[1], most))
     del slots
     keys, counts = np.zeros(0, np.uint64), np.zeros((2, 0), np.int32)
     waiting: list[list[np.ndarray]] = [[], []]
@@ -111,7 +113,7 @@ def _counts(sample: list[tuple[str, int]], y: np.ndarray, n1: float, n0: float,
         for found in _row_keys([text]):
             waiting[label].append(found[able[found >> shift]])
             held += len(waiting[label][-1])
-        if held > 1 << 22 or number == len(sample) - 1:
+        if held > 1 << 20 or number == len(sample) - 1:
             parts = [np.unique(np.concatenate([np.zeros(0, np.uint64), *w]), return_counts=True) for w in waiting]
             union = tx.distinct(np.concatenate((keys, parts[0][0], parts[1][0])))
             total = np.zeros((2, len(union)), np.int32)
@@ -186,7 +188,9 @@ def scores(column: pa.Array, model: ToxicityModel) -> np.ndarray:
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = 6000, max_bytes: int = 24_000_000) -> ToxicityModel:
     """Trains on at most `rows` labelled texts and `max_bytes` bytes with crc32(doc_id) mod 5 other than 0, none over a 64th of these bytes."""
-    return train(tx.labelled_sample(docs, labels, "toxic", 5, 0, rows, max_bytes))
+    model = train(tx.labelled_sample(docs, labels, "toxic", 5, 0, rows, max_bytes))
+    release_memory()
+    return model
 
 
 def score(docs: DataFrame, model: ToxicityModel, key: str = "doc_id") -> DataFrame:
