@@ -35,7 +35,7 @@ class WordEncoder:
     taken over. Units of letters are merged together in bulk; all others go through the library.
     """
 
-    def __init__(self, path: str, most_units: int = 200_000) -> None:
+    def __init__(self, path: str, most_units: int = 120_000) -> None:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -177,7 +177,7 @@ def pieces(docs: DataFrame, path: str, capacity: int, final_id: int = 0) -> Data
         end = np.array([final_id], "<u4").tobytes()
         for batch in batches:
             flat, offsets = tx.text_bytes(batch.column(1))
-            for first, last in tx.row_chunks(offsets, 1 << 22):
+            for first, last in tx.row_chunks(offsets, 1 << 21):
                 ids, at = encoder(path).ids(flat, offsets[first : last + 1])
                 row, number, start, length, crc = [], [], [], [], []
                 for i, (a, b) in enumerate(zip(at[:-1].tolist(), at[1:].tolist())):
