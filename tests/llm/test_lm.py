@@ -148,3 +148,46 @@ def test_base_is_exact_and_the_model_beats_it(spark):
 
 def test_empty(spark):
     assert lm.op_rows(spark.createDataFrame([], "doc_id long, text string")).collect() == []
+
+
+def test_code_and_weights_come_from_all_training_texts(spark):
+    texts = ["the long text alone " * 4000, None, "", *(f"row {i} of many: {i * 7919} the cat" for i in range(400)), "qzqz " * 60]
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string").repartition(3, "doc_id")
+    mixer, tokens = lm.fit(docs, sum(len(t or "") for t in texts))
+    code = lm.code_of(lm.byte_pairs([lm.sequence((t or "").encode()) for t in texts]), lm.SLOT_BITS)
+    assert all((getattr(mixer.code, k) == getattr(code, k)).all() for k in ("sizes", "nodes", "bits", "states"))
+    assert mixer.code.states[ord("q")] and mixer.code.states[ord("g")]  # bytes of the last and of the first text alone
+    rows = [lm.sequence((t or "").encode()) for t in texts]
+    counts = np.zeros((lm.MODELS, 2 << lm.SLOT_BITS), np.int32)
+    lm._count(rows, code, counts)
+    weights, tables = lm.fit_weights(rows, code, counts)
+    assert (mixer.tables == tables).all() and np.allclose(mixer.weights, weights, atol=1e-3)
+    assert {bytes(r.token): r.n for r in tokens.collect()} == Counter(w for t in texts for w in (t or "").encode().lower().split())
+
+
+def test_slopes_equal_a_plain_loop():
+    rows = [lm.sequence(t) for t in (b"", b"the cat sat on the mat " * 3, b"the dog sat", b"\xff\x00 odd")]
+    code = lm.byte_code(rows, least=5)
+    counts = slow_counts(rows, code)
+    tables = np.zeros((lm.MODELS, 2 << lm.SLOT_BITS), np.int32)
+    lm._count(rows, code, tables)
+    weights = np.random.default_rng(0).random((lm.GATES, lm.MODELS))
+    want = np.zeros((lm.GATES, lm.MODELS + 1, lm.MODELS))
+    for row in rows:
+        flat, offsets = lm._joined([row])
+        hashed, gate, _ = lm.contexts(flat, offsets, code.slot_bits)
+        for i in range(len(flat)):
+            symbol, known = symbol_of(flat, i, code), 0
+            for j in range(int(code.sizes[symbol])):
+                place, bit = int(code.places[code.starts[symbol] + j]), int(code.bits[code.starts[symbol] + j])
+                x = np.zeros(lm.MODELS)
+                for m in range(lm.MODELS):
+                    n = [counts[m, 2 * (int(hashed[m][i]) ^ place) + b] - (b == bit) for b in range(2)]
+                    x[m] = round(min(max(math.log((n[1] + lm.ALPHA) / (n[0] + lm.ALPHA)) * 16, -127), 127)) / 16
+                if j == 0:
+                    known = (x[-2] != 0) + 2 * (x[-1] != 0)
+                g = int(gate[i]) * 4 + known
+                p = 1 / (1 + math.exp(-weights[g] @ x))
+                want[g, 0] += x * (bit - p)
+                want[g, 1:] += p * (1 - p) * np.outer(x, x)
+    assert np.allclose(lm.slopes(rows, code, lm.both_tables(tables, code)[1], weights), want, atol=1e-2)
