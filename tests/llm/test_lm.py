@@ -191,3 +191,14 @@ def test_slopes_equal_a_plain_loop():
                 want[g, 0] += x * (bit - p)
                 want[g, 1:] += p * (1 - p) * np.outer(x, x)
     assert np.allclose(lm.slopes(rows, code, lm.both_tables(tables, code)[1], weights), want, atol=1e-2)
+
+
+def test_a_pass_reads_each_text_once(spark):
+    docs = spark.createDataFrame([(f"text {i}",) for i in range(50)], "text string").repartition(3)
+    read = spark.sparkContext.accumulator(0)
+
+    def made(rows):
+        read.add(len(rows))
+        return np.array([len(rows)])
+
+    assert lm.summed(docs, made).tolist() == [50] and read.value == 50
