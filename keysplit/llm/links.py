@@ -157,16 +157,19 @@ def _counted(item, copies, left, right, linked) -> tuple[np.ndarray, np.ndarray,
     return names[held], root[held], links[held]
 
 
-def _with_least(rows: DataFrame, size: int, most_hot: int = 500) -> DataFrame:
-    """(a, b, m): m is the least b of each a. An a with a large share of the rows is joined by broadcast, so its rows stay spread.
+def _with_least(rows: DataFrame, size: int, most_hot: int = 500) -> tuple[DataFrame, DataFrame]:
+    """(a, b, m): m is the least b of each a; and the written table of these, to be discarded. An a with a large share of the rows is joined by broadcast, so its rows stay spread.
 
     At most `most_hot` values of a can have more than a `most_hot`-th of the `size` rows, which bounds the broadcast.
     """
     limit = max(256, size // most_hot)
-    least = rows.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
-    hot = F.broadcast(least.where(F.col("n") > limit).select("a", "m").limit(most_hot + 1))
+    least = cut(rows.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")))
+    over = least.where(F.col("n") > limit)
+    if over.isEmpty():
+        return rows.join(least.select("a", "m"), "a"), least
+    hot = F.broadcast(over.select("a", "m").limit(most_hot + 1))
     rare = least.where(F.col("n") <= limit).select("a", "m")
-    return rows.join(hot, "a").unionByName(rows.join(F.broadcast(hot.select("a")), "a", "left_anti").join(rare, "a"))
+    return rows.join(hot, "a").unionByName(rows.join(F.broadcast(hot.select("a")), "a", "left_anti").join(rare, "a")), least
 
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
@@ -174,18 +177,21 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
 
     Alternates two steps over the edges: each item hands its smallest neighbour to its larger neighbours, then
     to its smaller ones and itself. Every round ends in a written table, of which the last is kept; the edges stop changing when each
-    points from an item to the smallest of its component.
+    points from an item to the smallest of its component. Tables within a round are written too, since the driver holds the plan of
+    every query: a round in one query would repeat the first step wherever the second reads it.
     """
     edges = cut(edges.where("item <> root").select(F.greatest("item", "root").alias("a"), F.least("item", "root").alias("b")).distinct())
     state = None
     size = edges.count()
     for _ in range(most_rounds):
         both = edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        large = _with_least(both, 2 * size).where("b > a").select(F.col("b").alias("a"), F.least("m", "a").alias("b")).where("a <> b").distinct()
-        low = _with_least(large, size)
-        small = low.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(low.where("b = m").select("a", F.col("m").alias("b")))
-        before, edges = edges, cut(small.where("a <> b").distinct())
-        discard(before)
+        found, least = _with_least(both, 2 * size)
+        large = cut(found.where("b > a").select(F.col("b").alias("a"), F.least("m", "a").alias("b")))
+        before = [edges, least]
+        low, least = _with_least(large, size)
+        small = low.select(F.when(F.col("b") == F.col("m"), F.col("a")).otherwise(F.col("b")).alias("a"), F.col("m").alias("b"))
+        edges = cut(small.distinct())
+        discard(*before, large, least)
         now = edges.agg(F.count("*"), F.expr("bit_xor(xxhash64(a, b))"), F.expr("bit_xor(xxhash64(b, a, 1))")).first()
         if now == state:
             return edges.select(F.col("a").alias("item"), F.col("b").alias("component"))

@@ -5,6 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from keysplit.llm import embed_dedup, ngram_join
+from keysplit.llm import links as lk
 
 
 def grams(text, n=5):
@@ -142,3 +143,20 @@ def test_two_vectors_and_none(spark):
     none = spark.createDataFrame([(1, None, 1)], schema)
     assert [tuple(r) for r in embed_dedup.similar(none).collect()] == [(1, 0, 1, True)]
     assert embed_dedup.similar(spark.createDataFrame([], schema)).collect() == []
+
+
+@pytest.mark.parametrize("star", [0, 400])
+def test_components_in_queries_of_few_joins(spark, monkeypatch, star):
+    """The driver holds the plan of every query, so no round repeats its steps within one."""
+    joins, write = [], lk.cut
+    monkeypatch.setattr(lk, "cut", lambda df: joins.append(df._jdf.queryExecution().optimizedPlan().toString().count("Join ")) or write(df))
+    rng = np.random.default_rng(8)
+    names = rng.permutation(900).tolist()
+    pairs = [(names[i], names[i + 1]) for i in range(300) if i % 60] + [(int(a), int(b)) for a, b in rng.integers(600, 900, (90, 2))]
+    pairs += [(2000, 1000 + i) if i % 2 else (1000 + i, 2000) for i in range(star)]
+    pairs += pairs[:20] + [(5, 5)]
+    got = {r.item: r.component for r in lk.components(spark.createDataFrame(pairs, "item long, root long")).collect()}
+    ends = {x for p in pairs if p[0] != p[1] for x in p}
+    want = reach(ends, [p for p in pairs if p[0] != p[1]])
+    assert got == {i: c for i, c in want.items() if i != c}
+    assert 0 < max(joins) <= 4
