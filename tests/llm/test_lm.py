@@ -1,4 +1,5 @@
 import math
+import pickle
 import zlib
 from collections import Counter
 
@@ -202,3 +203,31 @@ def test_a_pass_reads_each_text_once(spark):
         return np.array([len(rows)])
 
     assert lm.summed(docs, made).tolist() == [50] and read.value == 50
+
+
+def test_bits_by_depth_equal_a_plain_loop():
+    rows = [lm.sequence(t) for t in (b"the cat sat on the mat " * 9, b"", b"\xff\x00 odd")]
+    code = lm.byte_code(rows, least=5)
+    flat, offsets = lm._joined(rows)
+    symbol = lm.symbols(flat, lm.contexts(flat, offsets, code.slot_bits)[2], code)
+    order = lm.longest_first(np.arange(len(symbol)) % 3, code.sizes.take(symbol))
+    for group in range(3):
+        some = symbol[order[order % 3 == group]]
+        sizes = code.sizes.take(some)
+        assert (np.diff(sizes.astype(int)) <= 0).all() and (order[order % 3 == group] == [i for i in order if i % 3 == group]).all()
+        deep, taken = lm.spelled(some, sizes, code)
+        bits = [(i, j) for j in range(int(sizes[0])) for i in range(len(some)) if sizes[i] > j]
+        assert [sum(k == j for _, k in bits) for j in range(len(deep))] == deep
+        assert taken.tolist() == [int(code.steps[code.starts[some[i]] + j]) for i, j in bits]
+        assert lm.with_bits(np.multiply, some, taken.astype(np.int64), deep, np.empty(len(taken), np.int64)).tolist() == [int(some[i]) * int(code.steps[code.starts[some[i]] + j]) for i, j in bits]
+        assert lm.folded(np.add, np.zeros(len(some), np.int64), taken, deep).tolist() == [sum(int(code.steps[code.starts[s] + j]) for j in range(int(n))) for s, n in zip(some, sizes)]
+
+
+def test_a_task_has_each_context_in_one_line_of_the_cache():
+    mixer = mixer_of([b"the cat sat on the mat"] * 5)
+    sent = pickle.loads(pickle.dumps(mixer))
+    assert (sent.tables == mixer.tables).all() and sent.tables.ctypes.data % lm.LINE == 0
+
+
+def test_improbable_texts_have_finite_scores():
+    assert lm.log2(np.array([1.0, 2.0**200])).tolist() == [0, 200] and lm.log2(np.array([1.0, 8.0])) == pytest.approx([0, 3])
