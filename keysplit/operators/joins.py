@@ -12,11 +12,15 @@ from ..functions.keys import On, bucket_of, encoded, encoded_keys, key_pairs
 from ..model.tree import pieces
 from . import bitfilter
 from .split import routed, split_staged
+from .written import appended, written
 
 METHODS = ("auto", "nl", "sm", "ph", "phf", "smf")
 HOWS = ("inner", "left", "right", "full", "left_semi", "left_anti")
 BROADCAST_BYTES = 64 << 20
 MAX_PASSES = 8
+TABLE_BYTES = 128 << 20  # of the hash table that the driver makes for one pass of a nested loop
+ROW_BYTES = 96  # of a row in such a table, besides its values and those of its key
+COUNTED_BYTES = TABLE_BYTES >> 5  # of files; compressed columns have made tables of 24 times their size
 MAX_BUCKETS = 1 << 16
 UNKNOWN_BYTES = 1 << 55
 #: which operand a filter may thin without changing the result
@@ -31,6 +35,14 @@ def estimated_bytes(df: DataFrame) -> int:
     return df.count() * sum(20 if f.dataType.typeName() in ("string", "binary", "array", "map", "struct") else 8 for f in df.schema.fields)
 
 
+def table_bytes(df: DataFrame, keys: Sequence[str]) -> int:
+    """Size of the hash table that a broadcast of df makes: all rows, and their keys once more. Takes a job."""
+    wide = [c for f in df.schema.fields if f.dataType.typeName() in ("string", "binary", "array", "map", "struct", "variant") for c in [f.name] * (1 + (f.name in keys))]
+    long = [F.coalesce(F.octet_length(F.col(c) if df.schema[c].dataType.typeName() in ("string", "binary") else F.col(c).cast("string")), F.lit(0)).cast("long") for c in wide]
+    rows, text = df.agg(F.count("*"), F.sum(reduce(lambda x, y: x + y, long)) if long else F.lit(0)).first()
+    return rows * (ROW_BYTES + 8 * (len(df.columns) + len(keys))) + (text or 0)
+
+
 class _Pair:
     """Two operands with the second's columns renamed where they would clash, and the condition that joins them."""
 
@@ -85,7 +97,7 @@ def join(
 ) -> DataFrame:
     """Rows of a and b with equal keys. Every method gives the same rows; null keys match nothing unless null_safe.
 
-    A nested loop holds a in memory, in parts; semi, anti and left joins hold b. Partitioned inner joins hold whichever operand is smaller.
+    A nested loop holds a in memory, in parts; semi, anti and left joins hold b. Parts that don't fit together are held in turn. Partitioned inner joins hold whichever operand is smaller.
     phf thins both operands before the split, in `rounds` with fresh functions, or with `stages` at each stage of a split of the given fan-out.
     auto takes the method with the least model time.
     """
@@ -111,6 +123,8 @@ def join(
             a, b = bitfilter.filter_exchange(a, b, on, max(rounds, 1), bits, family, min(seeds), len(seeds), _THINS[how], "b" if how == "inner" and hold_b else "a")
         method = "ph" if method == "phf" else "sm"
     pair = _Pair(a, b, on, how, null_safe)
+    if method == "nl" and passes is None and (turns := _turns(pair)) > 1:
+        return _in_turn(pair, turns, needed)
     if method == "nl":
         out = _nested_loop(pair, passes)
     elif method == "sm":
@@ -165,6 +179,68 @@ def _nested_loop(pair: _Pair, passes: int | None) -> DataFrame:
     return reduce(DataFrame.unionByName, [pair.b.join(F.broadcast(c), pair.condition(), "inner") for c in chunks])
 
 
+def _turns(pair: _Pair) -> int:
+    """How many hash tables of bounded size the held operand of an inner, semi or anti join makes. Small operands are not counted."""
+    held, side = (pair.a, 0) if pair.how == "inner" else (pair.b, 1)
+    if pair.how not in ("inner", "left_semi", "left_anti") or estimated_bytes(held) <= COUNTED_BYTES:
+        return 1
+    return pieces(table_bytes(held, [names[side] for names in pair.on]), TABLE_BYTES)
+
+
+def _in_turn(pair: _Pair, turns: int, needed: Sequence[str] | None) -> DataFrame:
+    """A nested loop whose passes are jobs of their own that add to one written table, so that the driver makes one hash table at a time.
+
+    Each pass reads the whole other operand. The held one is dealt by a hash of the key, so that a pass looks only for keys that its part can have;
+    if a frequent key would make a part too large, parts of an inner join are dealt by turns and each pass looks for every key. Semi and anti joins hold
+    distinct keys.
+    """
+    here, there = _chunk_of(pair, turns, 0), _chunk_of(pair, turns, 1)
+    known = F.lit(True) if pair.null_safe else reduce(lambda x, y: x & y, [F.col(names[pair.how != "inner"]).isNotNull() for names in pair.on])
+    if pair.how == "inner":
+        other, terms, at, whose = pair.b, pair.condition(), there, pair.a.where(known).withColumn("__chunk", here)
+        largest, rows = whose.groupBy("__chunk").count().agg(F.max("count"), F.sum("count")).first()
+        if (largest or 0) * turns > 1.5 * (rows or 0):
+            at, whose = None, pair.a.where(known).repartition(turns).withColumn("__chunk", F.spark_partition_id())
+    else:
+        (whose, terms), other, at = _distinct_keys(pair, pair.b.where(known).withColumn("__chunk", there), "__chunk"), pair.a, here
+    held = written(whose if at is None else whose.repartitionById(turns, "__chunk"), "__chunk")
+    other, out = _read_again(other), []
+    for p in range(turns):
+        part = F.broadcast(held.where(F.col("__chunk") == p).drop("__chunk"))
+        found = pair.shown((other if at is None else other.where(at == p)).join(part, terms, pair.how))
+        out.append(found.select(*needed) if needed is not None else found)
+    return appended(out)
+
+
+def _chunk_of(pair: _Pair, turns: int, side: int) -> Column:
+    """The part that holds a key; keys of types that differ are hashed as the type in which they are compared."""
+    keys = []
+    for names in pair.on:
+        kinds = [rows.schema[name].dataType for rows, name in zip((pair.a, pair.b), names)]
+        key = encoded(names[side], kinds[side])
+        keys.append(key if kinds[0] == kinds[1] else key.cast(pair.a.select(names[0]).union(pair.b.select(names[1])).schema[0].dataType))
+    return bucket_of(keys, turns, 977)
+
+
+def _read_again(df: DataFrame) -> DataFrame:
+    """Rows for several passes: written once, unless they come straight from files."""
+    node = df._jdf.queryExecution().optimizedPlan()
+    while node.nodeName() in ("Project", "Filter"):
+        node = node.children().head()
+    return df if node.children().isEmpty() else written(df)
+
+
+def _distinct_keys(pair: _Pair, b: DataFrame, *more: str) -> tuple[DataFrame, Column]:
+    """Distinct keys of the second operand, beside more columns, and the condition that matches them with the first's."""
+    kinds = [pair.b.schema[y].dataType for _, y in pair.on]
+    keys = b.select(*more, *[encoded(y, kind).alias(f"__key{i}") for i, ((_, y), kind) in enumerate(zip(pair.on, kinds))]).dropDuplicates()
+    terms = []
+    for i, (x, _) in enumerate(pair.on):
+        left, right = encoded(x, pair.a.schema[x].dataType), F.col(f"__key{i}")
+        terms.append(left.eqNullSafe(right) if pair.null_safe else left == right)
+    return keys, reduce(lambda p, q: p & q, terms)
+
+
 def _partitioned(pair: _Pair, k: int, fanout: int | None, family: str, hold_b: bool) -> DataFrame:
     """Both operands split by the same function; each pair of buckets is joined through a hash table of one."""
     a_names, b_names = [x for x, _ in pair.on], [y for _, y in pair.on]
@@ -177,23 +253,18 @@ def _partitioned(pair: _Pair, k: int, fanout: int | None, family: str, hold_b: b
         a = pair.a.withColumn("__ba", bucket_of(encoded_keys(pair.a, a_names), k, 0, family)).repartitionById(k, "__ba")
         b = pair.b.withColumn("__bb", bucket_of(encoded_keys(pair.b, b_names), k, 0, family)).repartitionById(k, "__bb")
     if pair.how in ("left_semi", "left_anti"):
-        return _members(pair, a, b, b_names)
+        return _members(pair, a, b)
     a, b = (a, b.hint("shuffle_hash")) if hold_b else (a.hint("shuffle_hash"), b)
     return a.join(b, pair.condition([("__ba", "__bb")]), pair.how)
 
 
-def _members(pair: _Pair, a: DataFrame, b: DataFrame, b_names: list[str]) -> DataFrame:
+def _members(pair: _Pair, a: DataFrame, b: DataFrame) -> DataFrame:
     """Rows of a with or without a key in b's bucket.
 
     Catalyst would move a semi or anti join below the split, so the join is with b's distinct keys: inner, or outer with a mark that is missing.
     """
-    kinds = [pair.b.schema[y].dataType for y in b_names]
-    keys = b.select("__bb", *[encoded(y, kind).alias(f"__key{i}") for i, (y, kind) in enumerate(zip(b_names, kinds))]).dropDuplicates()
-    terms = [F.col("__ba") == F.col("__bb")]
-    for i, x in enumerate(pair.on):
-        left, right = encoded(x[0], pair.a.schema[x[0]].dataType), F.col(f"__key{i}")
-        terms.append(left.eqNullSafe(right) if pair.null_safe else left == right)
-    condition = reduce(lambda p, q: p & q, terms)
+    keys, same = _distinct_keys(pair, b, "__bb")
+    condition = (F.col("__ba") == F.col("__bb")) & same
     if pair.how == "left_semi":
         return a.join(keys.hint("shuffle_hash"), condition, "inner")
     return a.join(keys.withColumn("__hit", F.lit(1)).hint("shuffle_hash"), condition, "left").where(F.col("__hit").isNull())

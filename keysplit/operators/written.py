@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterable
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -20,8 +21,21 @@ def shared_folder(spark: SparkSession) -> str:
     return named.rstrip("/")
 
 
-def written(df: DataFrame) -> DataFrame:
-    """The same rows from files, so that what follows neither computes nor scans again what made them."""
-    path = f"{shared_folder(df.sparkSession)}/keysplit-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+def _new_path(spark: SparkSession) -> str:
+    return f"{shared_folder(spark)}/keysplit-{uuid.uuid4().hex}"
+
+
+def written(df: DataFrame, *by: str) -> DataFrame:
+    """The same rows from files, in folders by some columns, so that what follows neither computes nor scans again what made them."""
+    path = _new_path(df.sparkSession)
+    df.write.partitionBy(*by).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def appended(tables: Iterable[DataFrame]) -> DataFrame:
+    """The rows of all tables from files, each table written by a job of its own before the next."""
+    path = None
+    for df in tables:
+        path = path or _new_path(df.sparkSession)
+        df.write.mode("append").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
