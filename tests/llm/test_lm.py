@@ -231,3 +231,22 @@ def test_a_task_has_each_context_in_one_line_of_the_cache():
 
 def test_improbable_texts_have_finite_scores():
     assert lm.log2(np.array([1.0, 2.0**200])).tolist() == [0, 200] and lm.log2(np.array([1.0, 8.0])) == pytest.approx([0, 3])
+
+
+def test_counts_of_two_bytes_lose_nothing():
+    rng = np.random.default_rng(5)
+    rows = [b"a" * 300_000 + b"\n", *[bytes(rng.integers(97, 101, 2_000, np.uint8)) + b"\n" for _ in range(150)]]
+    code = lm.byte_code(rows, 16)
+    wide, low = np.zeros((lm.MODELS, 2 << 16), np.int64), np.zeros((lm.MODELS, 2 << 16), np.uint16)
+    carried = [[] for _ in range(lm.MODELS)]
+    for some in (rows[:1], rows[1:80], rows[80:], *[rows[1:40]] * 3):
+        lm._count(some, code, wide)
+        lm._count(some, code, low, carried)
+    assert wide.max() > 1 << 16 and any(carried)
+    for model in range(lm.MODELS):
+        halves = [lm.whole_counts(low[model], carried[model], a, a + (1 << 16)) for a in (0, 1 << 16)]
+        assert (np.concatenate(halves) == wide[model]).all()
+    held = []
+    for _ in range(5):  # small parts that pass 2^16 together
+        lm.add_counts(one := low[0], held, np.array([7, 7, 9]), np.array([20_000, 20_000, 1]))
+    assert held and lm.whole_counts(one, carried[0] + held, 7, 8)[0] == wide[0, 7] + 200_000
