@@ -18,7 +18,8 @@ METHODS = ("auto", "nl", "sm", "ph", "phf", "smf")
 HOWS = ("inner", "left", "right", "full", "left_semi", "left_anti")
 BROADCAST_BYTES = 64 << 20
 MAX_PASSES = 8
-TABLE_BYTES = 128 << 20  # of the hash table that the driver makes for one pass of a nested loop
+TABLE_BYTES = 128 << 20  # of the hash table of one pass of a nested loop
+MAX_SLICES = 64  # of the other operand, in a pass whose table tasks hold
 ROW_BYTES = 96  # of a row in such a table, besides its values and those of its key
 COUNTED_BYTES = TABLE_BYTES >> 5  # of files; compressed columns have made tables of 24 times their size
 MAX_BUCKETS = 1 << 16
@@ -188,7 +189,8 @@ def _turns(pair: _Pair) -> int:
 
 
 def _in_turn(pair: _Pair, turns: int, needed: Sequence[str] | None) -> DataFrame:
-    """A nested loop whose passes are jobs of their own that add to one written table, so that the driver makes one hash table at a time.
+    """A nested loop whose passes are jobs of their own that add to one written table. The tasks of a pass each hold the whole part, which reaches them by
+    an exchange, and a slice of the other operand passes by; so the driver makes no hash table.
 
     Each pass reads the whole other operand. The held one is dealt by a hash of the key, so that a pass looks only for keys that its part can have;
     if a frequent key would make a part too large, parts of an inner join are dealt by turns and each pass looks for every key. Semi and anti joins hold
@@ -196,18 +198,26 @@ def _in_turn(pair: _Pair, turns: int, needed: Sequence[str] | None) -> DataFrame
     """
     here, there = _chunk_of(pair, turns, 0), _chunk_of(pair, turns, 1)
     known = F.lit(True) if pair.null_safe else reduce(lambda x, y: x & y, [F.col(names[pair.how != "inner"]).isNotNull() for names in pair.on])
+    slices = max(1, min(MAX_SLICES, pair.a.sparkSession.sparkContext.defaultParallelism))
+    files = max(1, min(slices, MAX_BUCKETS // turns))  # of a part, so that several tasks copy it
     if pair.how == "inner":
         other, terms, at, whose = pair.b, pair.condition(), there, pair.a.where(known).withColumn("__chunk", here)
         largest, rows = whose.groupBy("__chunk").count().agg(F.max("count"), F.sum("count")).first()
         if (largest or 0) * turns > 1.5 * (rows or 0):
-            at, whose = None, pair.a.where(known).repartition(turns).withColumn("__chunk", F.spark_partition_id())
+            at, whose = None, pair.a.where(known).repartition(turns * files).withColumn("__chunk", F.spark_partition_id() % turns)
     else:
         (whose, terms), other, at = _distinct_keys(pair, pair.b.where(known).withColumn("__chunk", there), "__chunk"), pair.a, here
-    held = written(whose if at is None else whose.repartitionById(turns, "__chunk"), "__chunk")
+    if at is not None:
+        spread = F.pmod(F.xxhash64(F.lit(977), *encoded_keys(whose, [c for c in whose.columns if c != "__chunk"])), F.lit(files)).cast("int")
+        whose = whose.repartitionById(turns * files, F.col("__chunk") * files + spread)
+    held = written(whose, "__chunk")
     other, out = _read_again(other), []
+    copy, passing = F.explode(F.sequence(F.lit(0), F.lit(slices - 1))), (F.monotonically_increasing_id() % slices).cast("int")
     for p in range(turns):
-        part = F.broadcast(held.where(F.col("__chunk") == p).drop("__chunk"))
-        found = pair.shown((other if at is None else other.where(at == p)).join(part, terms, pair.how))
+        part = held.where(F.col("__chunk") == p).drop("__chunk").withColumn("__copy", copy).repartitionById(slices, "__copy").withColumn("__hit", F.lit(1)).hint("shuffle_hash")
+        rows = (other if at is None else other.where(at == p)).withColumn("__slice", passing).repartitionById(slices, "__slice")
+        found = rows.join(part, (F.col("__slice") == F.col("__copy")) & terms, "left" if pair.how == "left_anti" else "inner")
+        found = pair.shown(found.where(F.col("__hit").isNull()) if pair.how == "left_anti" else found)
         out.append(found.select(*needed) if needed is not None else found)
     return appended(out)
 
