@@ -19,7 +19,9 @@ HOWS = ("inner", "left", "right", "full", "left_semi", "left_anti")
 BROADCAST_BYTES = 64 << 20
 MAX_PASSES = 8
 TABLE_BYTES = 128 << 20  # of the hash table of one pass of a nested loop
-MAX_SLICES = 64  # of the other operand, in a pass whose table tasks hold
+MAX_SLICES = 64  # tasks of such a pass that hold its table
+SHARES = 8  # of a table, so that a task holds an eighth of it at most where tasks share it and are as many; more tasks hold more between them
+FEW_ROWS = 4096  # that no task minds
 ROW_BYTES = 96  # of a row in such a table, besides its values and those of its key
 COUNTED_BYTES = TABLE_BYTES >> 5  # of files; compressed columns have made tables of 24 times their size
 MAX_BUCKETS = 1 << 16
@@ -189,39 +191,53 @@ def _turns(pair: _Pair) -> int:
 
 
 def _in_turn(pair: _Pair, turns: int, needed: Sequence[str] | None) -> DataFrame:
-    """A nested loop whose passes are jobs of their own that add to one written table. The tasks of a pass each hold the whole part, which reaches them by
-    an exchange, and a slice of the other operand passes by; so the driver makes no hash table.
+    """A nested loop whose passes are jobs of their own that add to one written table, so the driver makes no hash table.
 
-    Each pass reads the whole other operand. The held one is dealt by a hash of the key, so that a pass looks only for keys that its part can have;
-    if a frequent key would make a part too large, parts of an inner join are dealt by turns and each pass looks for every key. Semi and anti joins hold
-    distinct keys.
+    Each pass reads the whole other operand. The held one is dealt by a hash of the key, so that a pass looks only for keys that its part can have. The tasks
+    of a pass hold its part between them: rows of either operand go to the task that holds their key. Where frequent keys would overload a task,
+    each task holds the whole part and a slice of the other operand passes by; and if one key alone makes a part too large, parts of an inner join
+    are dealt by turns and each pass looks for every key. Semi and anti joins hold distinct keys.
     """
-    here, there = _chunk_of(pair, turns, 0), _chunk_of(pair, turns, 1)
     known = F.lit(True) if pair.null_safe else reduce(lambda x, y: x & y, [F.col(names[pair.how != "inner"]).isNotNull() for names in pair.on])
     slices = max(1, min(MAX_SLICES, pair.a.sparkSession.sparkContext.defaultParallelism))
-    files = max(1, min(slices, MAX_BUCKETS // turns))  # of a part, so that several tasks copy it
-    if pair.how == "inner":
-        other, terms, at, whose = pair.b, pair.condition(), there, pair.a.where(known).withColumn("__chunk", here)
-        largest, rows = whose.groupBy("__chunk").count().agg(F.max("count"), F.sum("count")).first()
-        if (largest or 0) * turns > 1.5 * (rows or 0):
-            at, whose = None, pair.a.where(known).repartition(turns * files).withColumn("__chunk", F.spark_partition_id() % turns)
+    source, other = (pair.a, pair.b) if pair.how == "inner" else (pair.b, pair.a)
+    side, source, other = int(pair.how != "inner"), source.where(known), _read_again(other)
+    shared = pieces(turns, max(slices / SHARES, 1))  # passes, if tasks share a part
+    cell, there = (_chunk_of(pair, shared * slices, x) for x in (side, 1 - side))
+    share = (side or _even(source, cell, shared * slices, 2)) and _even(other, there, shared * slices, 4)
+    if share:
+        turns = shared
+        whose, at, to = source.withColumn("__chunk", cell % turns).withColumn("__copy", F.floor(cell / turns).cast("int")), there % turns, F.floor(there / turns).cast("int")
     else:
-        (whose, terms), other, at = _distinct_keys(pair, pair.b.where(known).withColumn("__chunk", there), "__chunk"), pair.a, here
+        at, to = _chunk_of(pair, turns, 1 - side), (F.monotonically_increasing_id() % slices).cast("int")
+        whose = source.withColumn("__chunk", _chunk_of(pair, turns, side))
+    files = max(1, min(slices, MAX_BUCKETS // turns))  # of a part, so that several tasks copy it
+    terms = pair.condition()
+    if side:
+        whose, terms = _distinct_keys(pair, whose, "__chunk", *["__copy"] * share)
+    elif not share and not _even(source, _chunk_of(pair, turns, side), turns, 1.5, 0):
+        at, whose = None, source.repartition(turns * files).withColumn("__chunk", F.spark_partition_id() % turns)
     if at is not None:
-        spread = F.pmod(F.xxhash64(F.lit(977), *encoded_keys(whose, [c for c in whose.columns if c != "__chunk"])), F.lit(files)).cast("int")
-        whose = whose.repartitionById(turns * files, F.col("__chunk") * files + spread)
-    held = written(whose, "__chunk")
-    other, out = _read_again(other), []
-    copy, passing = F.explode(F.sequence(F.lit(0), F.lit(slices - 1))), (F.monotonically_increasing_id() % slices).cast("int")
+        spread = F.col("__copy") if share else F.xxhash64(F.lit(977), *encoded_keys(whose, [c for c in whose.columns if c != "__chunk"]))
+        whose = whose.repartitionById(turns * files, F.col("__chunk") * files + F.pmod(spread, F.lit(files)).cast("int"))
+    held, out = written(whose, "__chunk"), []
     for p in range(turns):
-        part = held.where(F.col("__chunk") == p).drop("__chunk").withColumn("__copy", copy).repartitionById(slices, "__copy").withColumn("__hit", F.lit(1)).hint("shuffle_hash")
-        rows = (other if at is None else other.where(at == p)).withColumn("__slice", passing).repartitionById(slices, "__slice")
+        part = held.where(F.col("__chunk") == p).drop("__chunk")
+        part = part if share else part.withColumn("__copy", F.explode(F.sequence(F.lit(0), F.lit(slices - 1))))
+        part = part.repartitionById(slices, "__copy").withColumn("__hit", F.lit(1)).hint("shuffle_hash")
+        rows = (other if at is None else other.where(at == p)).withColumn("__slice", to).repartitionById(slices, "__slice")
         found = rows.join(part, (F.col("__slice") == F.col("__copy")) & terms, "left" if pair.how == "left_anti" else "inner")
         found = pair.shown(found.where(F.col("__hit").isNull()) if pair.how == "left_anti" else found)
         out.append(found.select(*needed) if needed is not None else found)
     return appended(out)
 
 
+def _even(df: DataFrame, cell: Column, cells: int, times: float, few: int = FEW_ROWS) -> bool:
+    """Whether no cell has more than some times the mean number of rows, or it has few of them. Takes a job."""
+    largest, rows = df.groupBy(cell.alias("__cell")).count().agg(F.max("count"), F.sum("count")).first()
+    return (largest or 0) <= max(times * (rows or 0) / cells, few)
+
+
 def _chunk_of(pair: _Pair, turns: int, side: int) -> Column:
     """The part that holds a key; keys of types that differ are hashed as the type in which they are compared."""
     keys = []
