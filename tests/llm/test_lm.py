@@ -1,5 +1,6 @@
 import math
 import pickle
+import tracemalloc
 import zlib
 from collections import Counter
 
@@ -250,3 +251,25 @@ def test_counts_of_two_bytes_lose_nothing():
     for _ in range(5):  # small parts that pass 2^16 together
         lm.add_counts(one := low[0], held, np.array([7, 7, 9]), np.array([20_000, 20_000, 1]))
     assert held and lm.whole_counts(one, carried[0] + held, 7, 8)[0] == wide[0, 7] + 200_000
+
+
+def test_counting_holds_little_beside_contexts_and_tables():
+    rng = np.random.default_rng(3)
+    rows = [bytes(rng.integers(97, 123, 60_000, np.uint8)) + b"\n" for _ in range(lm.COUNTED)]
+    code = lm.byte_code(rows)
+    low, carried = np.zeros((lm.MODELS, 2 << code.slot_bits), np.uint16), [[] for _ in range(lm.MODELS)]
+    tracemalloc.start()
+    lm._count(rows, code, low, carried)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 70 * sum(map(len, rows))  # 103 before
+
+
+def test_blocks_of_counts_reach_a_task_in_small_batches(spark, monkeypatch):
+    rows = [(0, m, b, bytearray(lm.packed(np.full(2 << lm.BLOCK_BITS, m + 1)))) for m in range(lm.MODELS) for b in range(64)] * 2
+    partial, most, before = spark.createDataFrame(rows, "kind int, model int, block int, data binary"), [], spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    real = lm.cut
+    monkeypatch.setattr(lm, "cut", lambda df: (most.append(int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch"))), real(df))[1])
+    tables = list(lm.merged_tables(partial, lm.SLOT_BITS))
+    assert all((t == 2 * (m + 1)).all() for m, t in enumerate(tables))
+    assert most == [64] and spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == before
